@@ -1,6 +1,6 @@
 """Quality rules with thresholds that follow each language and source, native functions only.
 
-Base measures come from the whole text. For three ratios, a mergeable quantile sketch is kept by language
+Base measures come from the whole text. For four ratios, a mergeable quantile sketch is kept by language
 and source: counts of per-mille bins, which add up under union and bound each quantile's error by one bin
 at any size. A document is rejected where a ratio lies beyond its group's far-out fence, median plus FENCE
 times the distance from median to upper quartile, and beyond the whole language's fence too. Groups with few
@@ -17,8 +17,10 @@ from pyspark.sql import functions as F
 
 from .common import SPACES, let, stored, table
 
-FENCE, LEAST_GROUP, FLOOR = 8, 100, 150
-METRICS = ("m_symbols", "m_lines", "m_repeats")
+FENCE, LEAST_GROUP = 8, 100
+#: Each ratio and the per-mille that no fence goes below: what a clean text may have wherever it comes from.
+FLOORS = {"m_symbols": 40, "m_bangs": 40, "m_lines": 400, "m_repeats": 350}
+METRICS = tuple(FLOORS)
 
 
 def _repeat_words(words: Column) -> Column:
@@ -57,7 +59,7 @@ def _repeat_words(words: Column) -> Column:
 
 
 def measures(docs: DataFrame) -> DataFrame:
-    """doc_id, lang, source, th (hash of the text), n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_lines."""
+    """doc_id, lang, source, th (hash of the text), n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_lines, n_bangs."""
     text = F.coalesce(F.col("text"), F.lit(""))
     blank = r"[\x20\x09-\x0D]+"
     flat = docs.select("doc_id", "lang", "source", text.alias("text"), F.xxhash64("text").alias("th"))
@@ -74,9 +76,10 @@ def measures(docs: DataFrame) -> DataFrame:
         let(lines, lambda x: F.struct(F.size(x).cast("long").alias("n"), (F.size(x) - F.size(F.array_distinct(x))).cast("long").alias("d"))).alias("l"),
         bare.cast("long").alias("word_chars"),
         (F.length("text") - F.length(F.translate(F.col("text"), "#*$%&|<>", ""))).cast("long").alias("n_symbols"),
+        (F.length("text") - F.length(F.translate(F.col("text"), "!", ""))).cast("long").alias("n_bangs"),
     ).select(
         "doc_id", "lang", "source", "th", F.col("w.n").alias("n_words"), "word_chars", "n_symbols",
-        F.col("l.d").alias("n_dup_lines"), F.col("w.r").alias("n_repeat_words"), F.col("l.n").alias("n_lines"),
+        F.col("l.d").alias("n_dup_lines"), F.col("w.r").alias("n_repeat_words"), F.col("l.n").alias("n_lines"), "n_bangs",
     )
 
 
@@ -88,7 +91,7 @@ def with_ratios(measured: DataFrame) -> DataFrame:
     failed = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
     return measured.withColumns(
         {
-            "m_symbols": _per_mille("n_symbols", "word_chars"), "m_lines": _per_mille("n_dup_lines", "n_lines"),
+            "m_symbols": _per_mille("n_symbols", "word_chars"), "m_bangs": _per_mille("n_bangs", "word_chars"), "m_lines": _per_mille("n_dup_lines", "n_lines"),
             "m_repeats": _per_mille("n_repeat_words", "n_words"), "base_failed": failed,
         }
     )
@@ -113,7 +116,8 @@ def fences(bins: DataFrame, *keys: str) -> DataFrame:
         F.min(F.when(F.col("upto") * 2 >= F.col("n_all"), F.col("bin"))).alias("q50"),
         F.min(F.when(F.col("upto") * 4 >= F.col("n_all") * 3, F.col("bin"))).alias("q75"),
     )
-    return of.withColumn("fence", F.greatest(F.lit(FLOOR), F.col("q50") + FENCE * (F.col("q75") - F.col("q50"))))
+    floor = F.element_at(F.map_from_arrays(F.array(*map(F.lit, FLOORS)), F.array(*map(F.lit, FLOORS.values()))), F.col("metric"))
+    return of.withColumn("fence", F.greatest(floor, F.col("q50") + FENCE * (F.col("q75") - F.col("q50"))))
 
 
 def thresholds(rows: DataFrame) -> DataFrame:
@@ -171,19 +175,22 @@ with t as (
   select rid, count(*) as n, count(*) - count(distinct line) as d
   from (select rid, unnest(string_split(text, chr(10))) as line from t) where regexp_matches(line, '[^\x20\x09-\x0D]') group by rid
 ), m as (
-  select t.rid, doc_id, lang, source, coalesce(nw.n, 0)::bigint as n_words, coalesce(chars, 0)::bigint as word_chars,
+  select t.rid, doc_id, lang, source, length(text) - length(replace(text, '!', '')) as n_bangs, coalesce(nw.n, 0)::bigint as n_words, coalesce(chars, 0)::bigint as word_chars,
          (length(text) - length(regexp_replace(text, '[#*$%&|<>]', '', 'g')))::bigint as n_symbols,
          coalesce(ln.d, 0)::bigint as n_dup_lines, coalesce(cov.r, 0)::bigint as n_repeat_words, coalesce(ln.n, 0) as n_lines
   from t left join nw using (rid) left join ln using (rid) left join cov using (rid)
 ), r as (
   select *, n_words < 50 or 100 * n_repeat_words > 50 * n_words as base_failed,
          case when word_chars > 0 then least(1000, n_symbols * 1000 // word_chars) else 0 end as m_symbols,
+         case when word_chars > 0 then least(1000, n_bangs * 1000 // word_chars) else 0 end as m_bangs,
          case when n_lines > 0 then least(1000, n_dup_lines * 1000 // n_lines) else 0 end as m_lines,
          case when n_words > 0 then least(1000, n_repeat_words * 1000 // n_words) else 0 end as m_repeats
   from m
 ), b as (
   select coalesce(lang, chr(1)) as lang, coalesce(source, chr(1)) as source, metric, bin from (
-    select lang, source, unnest(['m_symbols', 'm_lines', 'm_repeats']) as metric, unnest([m_symbols, m_lines, m_repeats]) as bin from r where not base_failed)
+    select lang, source, unnest(['m_symbols', 'm_bangs', 'm_lines', 'm_repeats']) as metric, unnest([m_symbols, m_bangs, m_lines, m_repeats]) as bin from r where not base_failed)
+), floors(metric, floor) as (
+  values ('m_symbols', 40), ('m_bangs', 40), ('m_lines', 400), ('m_repeats', 350)
 ), own as (
   select lang, source, metric, count(*) as n, quantile_disc(bin, 0.5) as q50, quantile_disc(bin, 0.75) as q75 from b group by all
 ), lng as (
@@ -191,15 +198,15 @@ with t as (
 ), alls as (
   select metric, quantile_disc(bin, 0.5) as q50, quantile_disc(bin, 0.75) as q75 from b group by all
 ), f as (
-  select own.lang, own.source, own.metric, own.n, greatest(150, own.q50 + 8 * (own.q75 - own.q50)) as fo,
-         case when lng.n >= 100 then greatest(150, lng.q50 + 8 * (lng.q75 - lng.q50)) else greatest(150, alls.q50 + 8 * (alls.q75 - alls.q50)) end as fw
-  from own join lng using (lang, metric) join alls using (metric)
+  select own.lang, own.source, own.metric, own.n, greatest(floor, own.q50 + 8 * (own.q75 - own.q50)) as fo,
+         case when lng.n >= 100 then greatest(floor, lng.q50 + 8 * (lng.q75 - lng.q50)) else greatest(floor, alls.q50 + 8 * (alls.q75 - alls.q50)) end as fw
+  from (from own join floors using (metric)) own join lng using (lang, metric) join alls using (metric)
 ), lim as (
   select lang, source, metric, case when n >= 100 then greatest(fo, fw) else fw end as lim from f
 ), v as (
   select rid, bool_and(x.bin <= coalesce(lim.lim, 1000)) as ok from (
     select rid, coalesce(lang, chr(1)) as lang, coalesce(source, chr(1)) as source,
-           unnest(['m_symbols', 'm_lines', 'm_repeats']) as metric, unnest([m_symbols, m_lines, m_repeats]) as bin from r) x
+           unnest(['m_symbols', 'm_bangs', 'm_lines', 'm_repeats']) as metric, unnest([m_symbols, m_bangs, m_lines, m_repeats]) as bin from r) x
   left join lim using (lang, source, metric) group by rid
 )
 select doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, not base_failed and ok as kept
