@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 from collections.abc import Iterable, Iterator
@@ -37,9 +38,19 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.option("compression", "zstd").parquet(path)
+    release(spark)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def release(spark: SparkSession) -> None:
+    """Has the driver forget finished steps now, so the cleaner deletes their shuffle files; else they stay for up to
+    half an hour, and a chain of steps holds the disk of all of them at once."""
+    gc.collect()
+    jvm = getattr(spark.sparkContext, "_jvm", None)
+    if jvm is not None:
+        jvm.System.gc()
+
+
 def let(value: Column, body) -> Column:
     """``body(value)`` with the value evaluated once a row: it becomes a lambda's variable."""
     return F.transform(F.array(value), body)[0]

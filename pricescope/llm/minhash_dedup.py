@@ -204,7 +204,8 @@ def near_links(docs: DataFrame, base: DataFrame, percent: int = PERCENT, n: int
     reps = classes.select("cls", F.col("r.doc_id").alias("doc_id"), F.col("r.th").alias("th"))
     members = stored(members.join(reps, "cls"), "members")
     texts = docs.select("doc_id", "text", F.xxhash64("text").alias("th"))
-    whole = texts.join(members.select("doc_id", "th").distinct(), ["doc_id", "th"], "left_semi")
+    # a shuffle at every size: the list of members grows with the corpus, so it isn't broadcast even where it would fit
+    whole = texts.hint("merge").join(members.select("doc_id", "th").distinct(), ["doc_id", "th"], "left_semi")
     verify = _verify(n, percent)
 
     def verified(rows: DataFrame) -> DataFrame:
