@@ -61,21 +61,30 @@ def near_pairs(lines: DataFrame, threshold: int = THRESHOLD, least: int = LEAST)
     index = long.select("lid", F.explode(_index_keys(threshold)).alias("key"))
     probe = long.select(F.col("lid").alias("other"), F.explode(_probe_keys(threshold)).alias("key"))
     met = probe.join(index, "key").where("lid <> other").select(F.least("lid", "other").alias("a"), F.greatest("lid", "other").alias("b")).distinct()
-    left = long.select(F.col("lid").alias("a"), F.col("line").alias("la"), F.col("first").alias("fa"))
-    right = long.select(F.col("lid").alias("b"), F.col("line").alias("lb"), F.col("first").alias("fb"))
-    both = met.join(left, "a").join(right, "b").where(F.levenshtein("la", "lb", threshold) >= 0)
-    return both.select(F.least("fa", "fb").alias("early"), F.greatest("fa", "fb").alias("late"))
+    pairs = stored(met, "candidates")
+    # one shuffle of the lines: only those in pairs go on, to meet their partners
+    wanted = pairs.select(F.inline(F.array(F.struct(F.col("a").alias("lid"), "a", "b"), F.struct(F.col("b").alias("lid"), "a", "b"))))
+    texts = long.select("lid", "line", "first").hint("merge").join(wanted, "lid")
+    both = texts.groupBy("a", "b").agg(F.collect_list(F.struct("lid", "line", "first")).alias("ls"))
+    # hashes are looked up, lines decide: lines of equal hash stay apart
+    xs, ys = F.filter("ls", lambda x: x["lid"] == F.col("a")), F.filter("ls", lambda x: x["lid"] == F.col("b"))
+    both = both.select(F.explode(xs).alias("x"), ys.alias("ys")).select("x", F.explode("ys").alias("y"))
+    both = both.where(F.levenshtein("x.line", "y.line", threshold) >= 0)
+    return both.select(F.least("x.first", "y.first").alias("early"), F.greatest("x.first", "y.first").alias("late"))
 
 
 def line_dedup(docs: DataFrame, threshold: int = THRESHOLD, least: int = LEAST) -> DataFrame:
     """(doc_id, th, kept_text, n_lines, n_removed) a row for each distinct doc_id and text."""
     lean = docs.select("doc_id", "text")
     lines = stored(first_lines(lean), "lines")
-    near = near_pairs(lines, threshold, least).select(F.col("late").alias("first")).distinct()
-    kept = lines.join(near, "first", "left_anti").select("first.doc_id", "first.th", "first.pos", "line")
+    near = stored(near_pairs(lines, threshold, least).select("late.*").distinct(), "near")
     each = lean.select("doc_id", F.xxhash64("text").alias("th"), F.posexplode(F.split("text", "\n")).alias("pos", "line"))
     blank = each.where(~_has_word(F.col("line"))).select("doc_id", "th", "pos", "line").distinct()
-    rebuilt = kept.unionAll(blank).groupBy("doc_id", "th").agg(F.array_sort(F.collect_list(F.struct("pos", "line"))).alias("ls"))
+    # first lines, lines without words and marks of near ones (line null, sorted first) meet at their document
+    rows = lines.select("first.*", "line").unionAll(blank).unionAll(near.withColumn("line", F.lit(None).cast("string")))
+    rebuilt = rows.groupBy("doc_id", "th").agg(F.array_sort(F.collect_list(F.struct("pos", F.col("line").isNotNull().alias("has"), "line"))).alias("ls"))
+    after_mark = F.filter("ls", lambda x, i: x["has"] & F.coalesce((i == 0) | F.get("ls", i - 1)["has"] | (F.get("ls", i - 1)["pos"] != x["pos"]), F.lit(True)))
+    rebuilt = rebuilt.withColumn("ls", after_mark)
     rebuilt = rebuilt.select(
         F.col("doc_id").alias("rd"), F.col("th").alias("rt"),
         F.array_join(F.transform("ls", lambda x: x["line"]), "\n").alias("kept_text"),
