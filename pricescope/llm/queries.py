@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import html_main_text, line_dedup, minhash_dedup, mixing, packing, quality_classifier, quality_rules, substring_dedup, token_files
+from . import embedding_dedup, html_main_text, line_dedup, minhash_dedup, mixing, packing, quality_classifier, quality_rules, substring_dedup, token_files
 
 QUERIES = {
     "op1_substring_dedup": substring_dedup.op1_substring_dedup,
+    "op2_embedding_dedup": embedding_dedup.op2_embedding_dedup,
     "op3_html_main_text": html_main_text.op3_html_main_text,
     "op4_mixing": mixing.op4_mixing,
     "op5_quality_rules": quality_rules.op5_quality_rules,

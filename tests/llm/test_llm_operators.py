@@ -379,3 +379,61 @@ def test_run_groups_against_tuples():
         got = html_main_text.run_groups(tokens, run)
         padded = [tuple(tokens[i : i + run]) for i in range(len(tokens))]
         assert all((got[i] == got[j]) == (padded[i] == padded[j]) for i in range(len(tokens)) for j in range(i))
+
+
+def vectors():
+    r = np.random.default_rng(4)
+    base = r.normal(size=(60, 16))
+    x = np.concatenate([base, base[:20] + r.normal(size=(20, 16)) * 0.15, base[:10] + r.normal(size=(10, 16)) * 0.3, base[:5], base[:5] * 3, np.repeat(base[7:8], 30, 0) + r.normal(size=(30, 16)) * 0.2])
+    rows = [(i, v.tolist()) for i, v in enumerate(x)]
+    rows += [(900, None), (901, []), (902, [0.0] * 16), (903, [float("nan")] * 16), (904, [None] * 16), (905, [1.0] * 3), (None, base[0].tolist()), (3, base[3].tolist())]
+    return rows
+
+
+def by_brute_vectors(rows, cosine):
+    good = {}
+    for i, v in rows:
+        if i is not None and v and len(v) == 16 and None not in v and np.isfinite(v).all() and np.any(v):
+            good[i] = np.array(v, np.float64)
+    up = {i: i for i, _ in rows if i is not None}
+
+    def find(a):
+        while up[a] != a:
+            a = up[a]
+        return a
+
+    n = Counter()
+    ids = sorted(good)
+    for k, a in enumerate(ids):
+        for b in ids[:k]:
+            if good[a] @ good[b] / np.linalg.norm(good[a]) / np.linalg.norm(good[b]) >= cosine:
+                n[a] += 1
+                n[b] += 1
+                x, y = find(a), find(b)
+                up[max(x, y)] = min(x, y)
+    return sorted(((i, n[i], None if i is None else find(i), i is None or find(i) == i) for i, _ in rows), key=repr)
+
+
+def test_near_vectors(spark):
+    from pricescope.llm import embedding_dedup
+
+    rows = vectors()
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").selectExpr("*", "1 as node", "2 as key")
+    got = embedding_dedup.near_vectors(df).drop("recall").collect()
+    assert sorted(map(tuple, got), key=repr) == by_brute_vectors(rows, 0.9)
+    assert embedding_dedup.near_vectors(df.where("vec_id < 0")).count() == 0
+
+
+@pytest.mark.parametrize("most", [4000, 40])
+def test_graph_recall(spark, most):
+    from pricescope.llm import embedding_dedup as D
+    from pyspark.sql import functions as F
+
+    df = common.table(spark, "/root/testdata/sf0.01", "embeddings")
+    x = np.array([r["embedding"] for r in df.orderBy("vec_id").collect()], np.float64)
+    nodes = spark.createDataFrame([(i, v.tobytes()) for i, v in enumerate(x)], "node long, key binary")
+    got = {(r["a"], r["b"]) for r in D.graph_links(nodes, shard=100, most=most).collect()}
+    u = x / np.linalg.norm(x, axis=1, keepdims=True)
+    true = {(int(a), int(b)) for a, b in zip(*np.nonzero(np.triu(u @ u.T >= 0.9, 1)))}
+    assert got <= true and len(got) >= 0.95 * len(true)
+    assert D.audited_recall(nodes, spark.createDataFrame(sorted(got) or [(0, 0)], "a long, b long")) >= 0.95
