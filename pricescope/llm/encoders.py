@@ -8,6 +8,7 @@ worker serves all its tasks; it is bounded and drops everything when full.
 from __future__ import annotations
 
 import re
+from array import array
 from functools import cache
 
 import numpy as np
@@ -15,51 +16,67 @@ from tokenizers import Tokenizer
 
 #: Places that no piece reaches over: one space, or one line feed, between characters that no engine takes for white space.
 _SPLIT = re.compile(r"(?<=\S)(?= \S)|(?<=\S)(?=\n\S)|(?<=\S\n)(?=\S)")
-#: White space other than such single spaces and line feeds; the mark below is taken for some, too.
-_ODD = re.compile(r"[^\S \n]|[ \n][ \n]|^[ \n]|[ \n]\Z|\x00")
+#: White space other than single spaces and line feeds between words: ASCII pieces to look for, and the rest; \0 is a mark below.
+_DOUBLE = ("  ", "\n\n", " \n", "\n ", "\t", "\r", "\x0b", "\x0c", "\x1c", "\x1d", "\x1e", "\x1f", "\0")
+_WIDE = re.compile("[\x85\xa0\u1680\u180e\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]")
 #: Python takes these for white space, other engines may not.
 _UNSURE = re.compile("[\x1c-\x1f\x85\u180e]")
 _WORD = re.compile(r"[^\x20\x09-\x0D]+")
-MOST_CHUNKS, LONGEST_CHUNK = 600_000, 64
+#: Letters that are one piece in either vocabulary, then marks that are another; both go to the merges alone.
+_PLAIN = re.compile("( ?[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0131-\u017e]+)([.,;:!?]*)")
 
 
-class Encoder:
-    """ids(texts) -> uint32 arrays, equal to the tokenizer's own without special tokens."""
+def _alphabet() -> dict[int, int]:
+    """The vocabularies' stand-ins for bytes: printable Latin-1 for itself, the others from 256 on in order."""
+    same = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in same]
+    return {b: b for b in same} | {b: 256 + i for i, b in enumerate(rest)}
+
+
+_BYTES = _alphabet()
+MOST_CHUNKS, LONGEST_CHUNK = 300_000, 64
+
+
+class Encoder(dict):
+    """ids(texts) -> uint32 arrays, equal to the tokenizer's own without special tokens. The mapping is chunk to ids.
+
+    Two generations: when the young one is full it becomes the old one, whose entries come back as they are asked for,
+    so frequent chunks stay.
+    """
 
     def __init__(self, path: str, words: bool):
+        super().__init__()
         self.tokenizer = Tokenizer.from_file(path)
+        self.model = self.tokenizer.model
         self.words = words  # white space is dropped by the vocabulary: chunks are words
-        self.known: dict = {}
+        self.old: dict[str, bytes] = {}
 
     def chunks(self, text: str) -> list[str]:
         if self.words:
             return _WORD.findall(text) if _UNSURE.search(text) else text.split()
-        if _ODD.search(text):
+        odd = text[0] in " \n" or text[-1] in " \n" or any(x in text for x in _DOUBLE) or (not text.isascii() and bool(_WIDE.search(text)))
+        if odd:
             return _SPLIT.split(text)
         return text.replace(" ", "\0 ").replace("\n", "\0\n\0").split("\0")
 
-    def _learn(self, new: list[str]) -> dict[str, bytes]:
-        found = self.tokenizer.encode_batch_fast(new, add_special_tokens=False)
-        return {c: np.array(e.ids, "<u4").tobytes() for c, e in zip(new, found)}
+    def __missing__(self, chunk: str) -> bytes:
+        if (found := self.old.get(chunk)) is None:
+            if not (m := _PLAIN.fullmatch(chunk)):
+                found = array("I", self.tokenizer.encode(chunk, add_special_tokens=False).ids).tobytes()
+            elif m[2]:
+                found = self[m[1]] + self[m[2]]
+            else:  # what the vocabulary's cutting leaves whole goes to the merges as it is
+                piece = chunk.lower() if self.words else chunk
+                found = array("I", [t.id for t in self.model.tokenize(piece.encode().decode("latin-1").translate(_BYTES))]).tobytes()
+        if len(chunk) <= LONGEST_CHUNK:
+            if len(self) >= MOST_CHUNKS:
+                self.old = dict(self)
+                self.clear()
+            self[chunk] = found
+        return found
 
     def ids(self, texts: list[str | None]) -> list[np.ndarray]:
-        cut = [self.chunks(t) if t else [] for t in texts]
-        known = self.known
-        new = {c for one in cut for c in one if c not in known}
-        extra: dict[str, bytes] = {}
-        if new:
-            learned = self._learn(list(new))
-            short = {c: b for c, b in learned.items() if len(c) <= LONGEST_CHUNK}
-            if len(known) + len(short) > MOST_CHUNKS:
-                extra = {c: known[c] for one in cut for c in one if c in known}
-                known.clear()
-            known.update(short)
-            extra |= {c: b for c, b in learned.items() if len(c) > LONGEST_CHUNK or c not in known}
-        if extra:
-            get = lambda c: known[c] if c in known else extra[c]
-        else:
-            get = known.__getitem__
-        return [np.frombuffer(b"".join(map(get, one)), "<u4") for one in cut]
+        return [np.frombuffer(b"".join(map(self.__getitem__, self.chunks(t))), "<u4") if t else np.empty(0, "<u4") for t in texts]
 
 
 @cache
