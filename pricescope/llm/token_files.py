@@ -33,35 +33,40 @@ RANK = 512
 
 
 def widths_for(ids: np.ndarray) -> list[int]:
-    """Chunk widths, low bits first, that need the fewest bits: shortest path over bit positions."""
+    """Chunk widths, low bits first, even and at most 16, that need the fewest bits: shortest path over bit positions."""
     most = max(1, int(ids.max()).bit_length()) if len(ids) else 1
-    longer = [int(np.count_nonzero(ids >= (1 << b))) if b else len(ids) for b in range(most + 1)]
-    best: list[tuple[float, list[int]]] = [(0.0, [])] * (most + 1)
-    for b in range(most - 1, -1, -1):
+    top = most + most % 2
+    longer = [int(np.count_nonzero(ids >= (1 << b))) if b else len(ids) for b in range(top + 1)]
+    best: list[tuple[float, list[int]]] = [(0.0, [])] * (top + 1)
+    for b in range(top - 2, -1, -2):
         options = []
-        for e in range(b + 1, most + 1):
-            bits = longer[b] * (e - b + (1 + 64 / RANK if e < most else 0))
+        for e in range(b + 2, min(top, b + 16) + 1, 2):
+            bits = longer[b] * (e - b + (1 + 64 / RANK if e < top else 0))
             options.append((bits + best[e][0], [e - b, *best[e][1]]))
         best[b] = min(options, key=lambda x: (x[0], len(x[1])))
     return best[0][1]
 
 
 def _pack(values: np.ndarray, width: int) -> bytes:
-    out = [b""]
-    for at in range(0, len(values), 1 << 20):  # a multiple of 8 values, so whole bytes
-        part = values[at : at + (1 << 20)]
-        out.append(np.packbits(((part[:, None] >> np.arange(width, dtype=np.uint32)) & 1).astype(np.uint8), bitorder="little").tobytes())
-    return b"".join(out)
+    """Four values make width / 2 bytes, the first value in the low bits."""
+    four = np.zeros((-(-len(values) // 4), 4), np.uint64)
+    four.reshape(-1)[: len(values)] = values
+    word = four[:, 0].copy()
+    for k in (1, 2, 3):
+        word |= four[:, k] << np.uint64(k * width)
+    return np.ascontiguousarray(word.astype("<u8").view(np.uint8).reshape(-1, 8)[:, : width // 2]).tobytes()
 
 
 def _unpack(data: np.ndarray, width: int, begin: int, end: int) -> np.ndarray:
     """Values begin to end, from the bytes that hold them only."""
-    lo, hi = begin * width // 8, -(-end * width // 8)
-    bits = np.unpackbits(data[lo:hi], bitorder="little")[begin * width - lo * 8 :][: (end - begin) * width].reshape(-1, width)
-    out = np.zeros(end - begin, np.uint32)
-    for j in range(width):
-        out |= bits[:, j].astype(np.uint32) << np.uint32(j)
-    return out
+    lo, hi, half = begin // 4, -(-end // 4), width // 2
+    wide = np.zeros((hi - lo, 8), np.uint8)
+    wide[:, :half] = data[lo * half : hi * half].reshape(-1, half)
+    word = wide.view("<u8").reshape(-1)
+    out = np.empty((hi - lo, 4), np.uint32)
+    for k in range(4):
+        out[:, k] = (word >> np.uint64(k * width)) & np.uint64((1 << width) - 1)
+    return out.reshape(-1)[begin - lo * 4 : end - lo * 4]
 
 
 def encode(doc_ids: list[int | None], lengths: np.ndarray, ids: np.ndarray) -> bytes:
