@@ -23,7 +23,7 @@ def annotate_price(text: Column) -> Column:
     amount = F.concat(whole, F.lit("."), F.when(cents == "", "00").otherwise(cents)).try_cast("decimal(18,2)")
     sign = F.lower(F.regexp_extract(text, r"([$€£]|(?i:eur|usd|gbp|chf))", 1))
     table = F.create_map(*[F.lit(x) for kv in CURRENCIES.items() for x in kv])
-    return F.when(amount.isNotNull(), F.struct(amount.alias("amount"), table[sign].alias("currency")))
+    return F.when((whole != "") & amount.isNotNull(), F.struct(amount.alias("amount"), table[sign].alias("currency")))
 
 
 def clean_ws(text: Column) -> Column:

@@ -116,7 +116,7 @@ def weigh(vectors: DataFrame, weights: dict[str, int] | None = None) -> DataFram
 def prior_weights(labelled: DataFrame, duplicate_rate: float, levels: dict[str, int]) -> tuple[dict[str, tuple[float, float]], float]:
     """Log-odds from labelled vectors (column match): for each field, what agreement and disagreement are worth; and the prior."""
     out = {}
-    agg = [F.count_if("match").alias("m"), F.count_if("not match").alias("u")]
+    agg = [F.count_if("match").alias("m"), F.count_if(~F.col("match")).alias("u")]
     for f, t in levels.items():
         agg += [F.count_if(F.col("match") & (F.col(f) >= t)).alias(f"m_{f}"), F.count_if(~F.col("match") & (F.col(f) >= t)).alias(f"u_{f}")]
     r = labelled.agg(*agg).first()  # one row
