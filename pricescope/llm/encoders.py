@@ -34,7 +34,8 @@ def _alphabet() -> dict[int, int]:
 
 
 _BYTES = _alphabet()
-MOST_CHUNKS, LONGEST_CHUNK = 300_000, 64
+#: Chunks in a generation, for words and for bytes, whose users hold more beside; longer chunks aren't kept.
+MOST_CHUNKS, LONGEST_CHUNK = {True: 600_000, False: 400_000}, 64
 
 
 class Encoder(dict):
@@ -69,7 +70,7 @@ class Encoder(dict):
                 piece = chunk.lower() if self.words else chunk
                 found = array("I", [t.id for t in self.model.tokenize(piece.encode().decode("latin-1").translate(_BYTES))]).tobytes()
         if len(chunk) <= LONGEST_CHUNK:
-            if len(self) >= MOST_CHUNKS:
+            if len(self) >= MOST_CHUNKS[self.words]:
                 self.old = dict(self)
                 self.clear()
             self[chunk] = found
