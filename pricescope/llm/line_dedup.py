@@ -80,22 +80,19 @@ def line_dedup(docs: DataFrame, threshold: int = THRESHOLD, least: int = LEAST)
     near = stored(near_pairs(lines, threshold, least).select("late.*").distinct(), "near")
     each = lean.select("doc_id", F.xxhash64("text").alias("th"), F.posexplode(F.split("text", "\n")).alias("pos", "line"))
     blank = each.where(~_has_word(F.col("line"))).select("doc_id", "th", "pos", "line").distinct()
-    # first lines, lines without words and marks of near ones (line null, sorted first) meet at their document
-    rows = lines.select("first.*", "line").unionAll(blank).unionAll(near.withColumn("line", F.lit(None).cast("string")))
-    rebuilt = rows.groupBy("doc_id", "th").agg(F.array_sort(F.collect_list(F.struct("pos", F.col("line").isNotNull().alias("has"), "line"))).alias("ls"))
-    after_mark = F.filter("ls", lambda x, i: x["has"] & F.coalesce((i == 0) | F.get("ls", i - 1)["has"] | (F.get("ls", i - 1)["pos"] != x["pos"]), F.lit(True)))
-    rebuilt = rebuilt.withColumn("ls", after_mark)
-    rebuilt = rebuilt.select(
-        F.col("doc_id").alias("rd"), F.col("th").alias("rt"),
-        F.array_join(F.transform("ls", lambda x: x["line"]), "\n").alias("kept_text"),
-        F.size(F.filter("ls", lambda x: _has_word(x["line"]))).cast("long").alias("n_kept"),
-    )
+    # What a document needs meets in one aggregate: a head for every document, first lines, lines without words, and marks
+    # of near ones (line null, sorted first).
     n_lines = F.size(F.filter(F.split("text", "\n"), _has_word)).cast("long")
-    counts = lean.select("doc_id", F.xxhash64("text").alias("th"), F.coalesce(F.when(F.col("text").isNotNull(), n_lines), F.lit(0)).alias("n_lines"), F.col("text").isNull().alias("none"))
-    out = counts.join(rebuilt, F.col("doc_id").eqNullSafe(F.col("rd")) & (F.col("th") == F.col("rt")), "left")
-    return out.select(
-        "doc_id", "th", F.when(~F.col("none"), F.coalesce("kept_text", F.lit(""))).alias("kept_text"), "n_lines",
-        (F.col("n_lines") - F.coalesce("n_kept", F.lit(0))).alias("n_removed"),
+    heads = lean.select("doc_id", F.xxhash64("text").alias("th"), F.lit(-1).alias("pos"), F.lit(None).cast("string").alias("line"), F.when(F.col("text").isNotNull(), n_lines).alias("n"))
+    rows = lines.select("first.*", "line").unionAll(blank).unionAll(near.withColumn("line", F.lit(None).cast("string"))).withColumn("n", F.lit(None).cast("long"))
+    part = F.struct("pos", F.col("line").isNotNull().alias("has"), "line")
+    met = rows.unionAll(heads).groupBy("doc_id", "th").agg(F.array_sort(F.collect_list(part)).alias("ls"), F.max("n").alias("n"))
+    after_mark = F.filter("ls", lambda x, i: x["has"] & F.coalesce((i == 0) | F.get("ls", i - 1)["has"] | (F.get("ls", i - 1)["pos"] != x["pos"]), F.lit(True)))
+    kept = met.select("doc_id", "th", "n", after_mark.alias("ls"))
+    n_kept = F.size(F.filter("ls", lambda x: _has_word(x["line"]))).cast("long")
+    return kept.select(
+        "doc_id", "th", F.when(F.col("n").isNotNull(), F.array_join(F.transform("ls", lambda x: x["line"]), "\n")).alias("kept_text"),
+        F.coalesce("n", F.lit(0)).alias("n_lines"), (F.coalesce("n", F.lit(0)) - n_kept).alias("n_removed"),
     )
 
 
