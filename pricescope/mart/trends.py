@@ -66,7 +66,7 @@ def slopes(offers: DataFrame) -> DataFrame:
     return offers.groupBy("product").agg(F.regr_slope("cents", F.datediff("ts", F.lit("1970-01-01"))).alias("slope"), F.count("*").alias("n"))
 
 
-def alerts(offers: DataFrame, percent: int = 10) -> DataFrame:
+def alerts(offers: DataFrame, percent: int = 10, extra: tuple[str, ...] = ()) -> DataFrame:
     """Events on the order of observations: a price move of so many percent, a product new in a channel, a promotion that starts."""
     o = with_previous(offers)
     kinds = F.filter(
@@ -77,7 +77,7 @@ def alerts(offers: DataFrame, percent: int = 10) -> DataFrame:
         ),
         lambda k: k.isNotNull(),
     )
-    return o.select("product", "channel", "ts", "okey", "line", "cents", F.explode(kinds).alias("kind"))
+    return o.select("product", "channel", "ts", "okey", "line", "cents", *extra, F.explode(kinds).alias("kind"))
 
 
 def alert_counts(events: DataFrame) -> DataFrame:

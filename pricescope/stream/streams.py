@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import uuid
 from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -11,6 +12,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor
 
 from ..io.store import shared_dir
+from ..mart import trends
 
 
 def read_stream(spark: SparkSession, path: str, schema, files_a_trigger: int = 100) -> DataFrame:
@@ -39,8 +41,9 @@ def drained(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
     def put(df: DataFrame, batch: int) -> None:
         df.write.mode("overwrite").parquet(f"{root}/out/{'all' if mode == 'complete' else f'batch={batch}'}")
 
-    query = stream.writeStream.outputMode(mode).option("checkpointLocation", f"{root}/state").foreachBatch(put).trigger(availableNow=True).start()
-    query.awaitTermination()
+    with _many_columns(spark):
+        query = stream.writeStream.outputMode(mode).option("checkpointLocation", f"{root}/state").foreachBatch(put).trigger(availableNow=True).start()
+        query.awaitTermination()
     try:
         return spark.read.schema(stream.schema).parquet(f"{root}/out/all" if mode == "complete" else f"{root}/out/*")
     except Exception as e:
@@ -49,6 +52,18 @@ def drained(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
         return spark.createDataFrame([], stream.schema)
 
 
+@contextmanager
+def _many_columns(spark: SparkSession):
+    """Processors with several states need the store that has column families. A query reads the setting, a runtime one, as it starts."""
+    key = "spark.sql.streaming.stateStore.providerClass"
+    old = spark.conf.get(key, None)
+    spark.conf.set(key, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        yield
+    finally:
+        spark.conf.set(key, old) if old else spark.conf.unset(key)
+
+
 def upsert(spark: SparkSession, path: str, keys: list[str], order: str) -> Callable[[DataFrame, int], None]:
     """A foreachBatch sink that keeps the newest row by key: versions of the table by batch, so a repeated batch does no harm."""
 
@@ -98,6 +113,32 @@ def alerts(offers: DataFrame, percent: int = 10) -> DataFrame:
     return offers.withColumn("ts", F.col("ts").cast("timestamp")).groupBy("product", "channel").transformWithStateInPandas(LastOffer(percent), out, "Append", "None")
 
 
+def alerts_table(offers: DataFrame, percent: int = 10) -> DataFrame:
+    """The same events with state in a table: each micro-batch is set beside the last offer of every (product, channel) so far.
+
+    Built-in functions only, so a batch costs a sort, not a call for each key. Batches write events and state under their own
+    number: one that is repeated after a loss replaces itself.
+    """
+    spark = offers.sparkSession
+    root = f"{shared_dir(spark)}/alerts-{uuid.uuid4().hex}"
+    schema = offers.schema
+
+    def put(df: DataFrame, batch: int) -> None:
+        rows = df.withColumn("seen", F.lit(False))
+        if batch > 0:
+            rows = rows.unionByName(spark.read.schema(schema).parquet(f"{root}/state/v={batch - 1}").withColumn("seen", F.lit(True)))
+        found = trends.alerts(rows, percent, ("seen",)).where("not seen").drop("seen")
+        found.write.mode("overwrite").parquet(f"{root}/out/batch={batch}")
+        rest = [c for c in df.columns if c not in ("product", "channel", "ts", "okey", "line", "cents", "disc", "ship")]
+        order = ["ts", "okey", "line", "cents", "disc", "ship", *rest]
+        last = rows.groupBy("product", "channel").agg(F.max(F.struct(*order)).alias("s")).select("product", "channel", "s.*").select(*df.columns)
+        last.write.mode("overwrite").parquet(f"{root}/state/v={batch}")
+
+    query = offers.writeStream.option("checkpointLocation", f"{root}/log").foreachBatch(put).trigger(availableNow=True).start()
+    query.awaitTermination()
+    return spark.read.parquet(f"{root}/out/*")
+
+
 def load_tumbling(events: DataFrame, minutes: int = 15) -> DataFrame:
     at = F.col("ts").cast("timestamp")
     w = events.select(at.alias("ts")).withWatermark("ts", "1 hour").groupBy(F.window("ts", f"{minutes} minutes")).agg(F.count("*").alias("n"))

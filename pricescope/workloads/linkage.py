@@ -222,8 +222,8 @@ ORACLES = {
     "fusion_retention": _with(_BLOCKS, _pair_sql(), _VEC, _COEF, _ENT, recursive=True) + """select 'title' as field, count(*) as n_values, count(*) as n_kept from (select distinct entity, title from rec join ent using (rec_id))
       union all select 'code', count(*), count(*) from (select distinct entity, code from rec join ent using (rec_id) where code is not null)""",
     "code_match": _with(_CODES) + "select a, b from codes",
-    "synonyms": _with(_CODES) + """, w as (select rec_id, list_filter(string_split(words, ' '), x -> x <> '') as ws from rec), c as (select t, count(*) as n from (select unnest(ws) as t from w) group by t),
-      d as (select list_distinct(list_filter(p.ws, t -> not list_contains(q.ws, t))) as x, list_distinct(list_filter(q.ws, t -> not list_contains(p.ws, t))) as y from codes join w p on p.rec_id = a join w q on q.rec_id = b),
+    "synonyms": _with(_CODES) + """, w as (select rec_id, list_filter(string_split(words, ' '), lambda x: x <> '') as ws from rec), c as (select t, count(*) as n from (select unnest(ws) as t from w) group by t),
+      d as (select list_distinct(list_filter(p.ws, lambda t: not list_contains(q.ws, t))) as x, list_distinct(list_filter(q.ws, lambda t: not list_contains(p.ws, t))) as y from codes join w p on p.rec_id = a join w q on q.rec_id = b),
       e as (select x[1] as x, y[1] as y from d where len(x) = 1 and len(y) = 1),
       f as (select case when cx.n > cy.n or (cx.n = cy.n and x < y) then y else x end as variant, case when cx.n > cy.n or (cx.n = cy.n and x < y) then x else y end as canonical from e join c cx on cx.t = x join c cy on cy.t = y)
       select variant, canonical, count(*) as support from f group by all having count(*) >= 5""",

@@ -68,7 +68,7 @@ def alerts_stream(spark, d):
         F.round(F.col("l_discount") * 100).cast("long").alias("disc"), F.round(F.col("l_tax") * 100).cast("long").alias("ship"), (F.round(F.col("l_discount") * 100) >= 5).alias("promo"),
         F.col("l_orderkey").alias("okey"), F.col("l_linenumber").alias("line"),
     )
-    return T.alert_counts(S.drained(S.alerts(o), "alerts"))
+    return T.alert_counts(S.alerts_table(o))
 
 
 def propose_price(spark, d):

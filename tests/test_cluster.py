@@ -87,6 +87,18 @@ def test_sources_and_sinks(spark, sf, tmp_path):
     assert sum(len(f.read_text().splitlines()) for f in (tmp_path / "out").glob("*.json")) == 5
 
 
+def test_alerts_keyed_and_by_table_equal_batch(spark, sf, tmp_path):
+    from pricescope.io.layers import offers
+    from pricescope.mart import trends
+
+    few = offers(spark, sf).where("product < 3").withColumn("ts", F.col("ts").cast("timestamp"))
+    few.orderBy("ts").coalesce(1).write.parquet(str(tmp_path / "o"))
+    want = sorted(map(tuple, trends.alerts(few).collect()))
+    read = lambda: streams.read_stream(spark, str(tmp_path / "o"), few.schema)
+    assert sorted(map(tuple, streams.alerts_table(read()).collect())) == want
+    assert sorted(map(tuple, streams.drained(streams.alerts(read()), "alerts").select("product", "channel", "ts", "okey", "line", "cents", "kind").collect())) == want
+
+
 def test_upsert(spark, tmp_path):
     put = streams.upsert(spark, str(tmp_path), ["k"], "ts")
     put(spark.createDataFrame([(1, 1, "a")], "k int, ts int, v string"), 0)
