@@ -8,8 +8,9 @@ The most central class of a list leads it; lists of one leader are one group, so
 values meet once. In a group, the union sketch estimates each pair's similarity, and pairs that may reach the
 threshold tie classes to a cluster. A cluster gets whole texts, and exact similarity on full shingle sets decides:
 first against the leader, then for the rest against all. Pairs already in one component need no test, and a
-cluster gives out a forest, never all its pairs. Clusters over a bound are dealt to blocks, each of which meets
-every class that the leader left over.
+cluster gives out a forest, never all its pairs. Clusters over a bound are dealt to blocks. One leader of the whole
+cluster stands in every block, and what a block can't connect with it meets every other block: of two classes over
+the threshold, either both are connected with the leader or one of them meets the other's block.
 
 Chance of losing a pair at the threshold: of k = 64 values its sketches share 48 on average, 24 at least but for
 about 1e-11 of pairs; sets below k values are compared as they are.
@@ -132,7 +133,7 @@ def _estimate(k: int, percent: int):
 
 
 def _verify(n: int, percent: int):
-    """Cluster of texts -> (a, b, left): links as a forest (left false), and what the leader left over (b null, left true)."""
+    """Cluster of texts -> (a, b, left): links as a forest (left false), and what isn't connected with the cluster's leader (b null, left true)."""
 
     def run(part: pa.Table) -> pa.Table:
         hashes = Hashes(200_000)
@@ -157,17 +158,18 @@ def _verify(n: int, percent: int):
                 if forest.join(i, j):
                     edges.append((docs[i], docs[j], False))
 
-        # roles: 0 member of this block, 1 left over in another block
-        lead = int(np.argmax([_common(c, postings, begin, len(sets)).sum() for c in codes[:64]])) if len(codes) else 0
-        if (roles == 1).any():
-            for i in np.flatnonzero(roles == 1).tolist():
+        # roles: 0 leader of a cluster of several blocks, 1 member of this block, 2 left over in another block
+        if (roles == 2).any():
+            for i in np.flatnonzero(roles == 2).tolist():
                 tie(i)
-        else:
+        elif len(sets):
+            whole = not (roles == 0).any()
+            lead = int(np.argmax([_common(c, postings, begin, len(sets)).sum() for c in codes[:64]])) if whole else int(np.argmin(roles))
             tie(lead)
-            over = [i for i in range(len(sets)) if forest.find(i) != forest.find(lead)]
-            for i in over:
+            for i in [i for i in range(len(sets)) if forest.find(i) != forest.find(lead)]:
                 tie(i)
-            edges += [(docs[i], None, True) for i in over]
+            if not whole:
+                edges += [(docs[i], None, True) for i in range(len(sets)) if forest.find(i) != forest.find(lead)]
         return pa.table([pa.array(c, t) for c, t in zip(zip(*edges) if edges else [()] * 3, (pa.int64(), pa.int64(), pa.bool_()))], ["a", "b", "left"])
 
     return run
@@ -212,19 +214,22 @@ def near_links(docs: DataFrame, base: DataFrame, percent: int = PERCENT, n: int
         full = rows.join(whole, ["doc_id", "th"]).select("cluster", "block", "chunk", "doc_id", "text", "cls", "role")
         return full.groupBy("cluster", "block", "chunk").applyInArrow(verify, "a long, b long, left boolean")
 
-    once = stored(verified(members.withColumns({"chunk": F.lit(0), "role": F.lit(0)})), "links")
-    links = once.where("not left").select("a", "b")
-    # Clusters of several blocks: what a block's leader left over meets each other block, a chunk of it at a time.
+    cols = ["doc_id", "th", "cluster", "block", "chunk", "cls", "role"]
     split = members.where("blocks > 1")
+    # a cluster is named by one of its classes, which leads it in every block
+    leaders = split.where("cls = cluster").withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - F.lit(1).cast("long"))))
+    met = members.withColumns({"chunk": F.lit(0), "role": F.lit(1)}).select(*cols).union(leaders.withColumns({"chunk": F.lit(0), "role": F.lit(0)}).select(*cols))
+    once = stored(verified(met), "links")
+    links = once.where("not left").select("a", "b")
+    # Clusters of several blocks: what isn't connected with the leader meets each other block, a chunk of it at a time.
     if split.isEmpty():
         return links
     left = split.join(once.where("left").select(F.col("a").alias("doc_id")).distinct(), "doc_id", "left_semi")
     left = left.withColumn("chunk", F.floor(F.pmod(F.xxhash64("cls", F.lit(1)), F.greatest(F.lit(1), F.col("blocks")))).cast("int"))
     meet = left.withColumn("to", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).where("to <> block")
-    guests = meet.withColumn("block", F.col("to").cast("long")).drop("to").withColumn("role", F.lit(1))
+    guests = meet.withColumn("block", F.col("to").cast("long")).drop("to").withColumn("role", F.lit(2))
     there = guests.select("cluster", "block", "chunk").distinct()
-    hosts = split.join(there, ["cluster", "block"]).withColumn("role", F.lit(0))
-    cols = ["doc_id", "th", "cluster", "block", "chunk", "cls", "role"]
+    hosts = split.join(there, ["cluster", "block"]).withColumn("role", F.lit(1))
     return links.union(verified(hosts.select(*cols).union(guests.select(*cols))).where("not left").select("a", "b"))
 
 

@@ -128,6 +128,23 @@ def test_near_duplicates_table(small, none):
     assert minhash_dedup.deduplicated(small).count() == sum(r["kept"] for r in got)
 
 
+def test_near_duplicates_over_blocks(spark):
+    """Clusters of many blocks: all tied to one leader, and bridges between what two leaders would take."""
+    r = random.Random(8)
+    say = lambda n: " ".join(r.choices("abcdefghijklmnopqrstuvwxyz", k=n))
+    last = say(50)
+    rows = [(i, f"{last} last{i}") for i in range(24)]
+    near = say(80).split()
+    for i in range(100, 150):  # each a few words further from the first: a chain whose ends are no near copies
+        near[(7 * i) % 80] = f"w{i}"
+        rows.append((i, " ".join(near)))
+    docs = spark.createDataFrame([(d, t, None, None, 1, 2, "k") for d, t in rows], DOCS)
+    for most in (4, 9):
+        got = sorted(map(tuple, minhash_dedup.near_duplicates(docs, most=most).drop("th").collect()), key=repr)
+        assert got == by_brute_near(rows)
+        assert {c for d, _, c, _ in got if d < 24} == {0}
+
+
 def test_components(spark):
     r = random.Random(1)
     edges = [(r.randint(0, 300), r.randint(0, 300)) for _ in range(150)] + [(i, i + 1) for i in range(400, 480)] + [(500, k) for k in range(501, 540)]
