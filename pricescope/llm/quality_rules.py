@@ -1,10 +1,12 @@
-"""Quality rules with thresholds that follow each language and source, native functions only.
+"""Quality rules with fixed thresholds that a language or source can loosen, native functions only.
 
 Base measures come from the whole text. For four ratios, a mergeable quantile sketch is kept by language
 and source: counts of per-mille bins, which add up under union and bound each quantile's error by one bin
 at any size. A document is rejected where a ratio lies beyond its group's far-out fence, median plus FENCE
 times the distance from median to upper quartile, and beyond the whole language's fence too. Groups with few
-documents take their language's sketch, then the sketch of all, both merged from the same bins.
+documents take their language's sketch, then the sketch of all, both merged from the same bins. No fence goes below
+its floor (FLOORS), and a source's never below its language's, so a group can loosen a rule and never tighten it.
+On the tables at hand no fence rises over its floor: there the four floors decide.
 
 Nulls: a null text has no words; null lang and source are groups of their own. Extra columns pass by unread.
 Repeated rows count as often as they are there.
