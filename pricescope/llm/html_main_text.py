@@ -8,8 +8,12 @@ together. What is covered by runs that repeat on distinct pages is boilerplate:
   - in an article, only runs on at least SHARE of the host's distinct articles, and LEAST of them, go, and only where they cover less than
     half of it, so copies and near copies of a whole article keep their text;
   - outside of an article on a page that has one, everything goes.
-Pages of equal articles count as one page there. Hosts with more than PAGES pages are dealt by hash of page_id to
-neighbourhoods of about that many, so no task grows with a host; runs are sought within a neighbourhood.
+Pages of equal articles count as one page there. Hosts with more than PAGES pages are cut to blocks first and dealt to
+neighbourhoods of about that many, so no task grows with a host; the pages of a run are counted over the whole host:
+  - without an article, each neighbourhood counts its runs, and the counts are added up by run;
+  - a run on a share of the host's articles is on that share in one neighbourhood at least, so only such runs are
+    counted again in all of them.
+Runs travel as 128-bit hashes there.
 
 Nulls: a null html gives an empty text; null urls, and those without a host, are one host. Rows with equal page_id
 are pages of their own. Extra columns are ignored.
@@ -19,13 +23,16 @@ from __future__ import annotations
 
 import html as _html
 import re
+from collections import Counter
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored, table
+from .common import Hashes, _batch, gram_hashes, mixed, stored, table
 
 PAGES, RUN, SHARE, LEAST = 1000, 6, 0.5, 10
 #: Most rows for which the list of large hosts is broadcast.
@@ -155,11 +162,29 @@ def _covered(tokens: np.ndarray, page: np.ndarray, run: int, least: float) -> np
     return (np.cumsum(cover)[: len(tokens)] > 0) & (tokens >= 0)
 
 
+def _chosen(page: str | None) -> tuple[bool, list[str]]:
+    """Whether a page has an article, and its texts that may be main text."""
+    cut = blocks(page)
+    article = any(m and not d for _, m, d in cut)
+    return article, [t for t, m, d in cut if not d and (m or not article)]
+
+
+def _without(texts: list[str], gone: np.ndarray) -> list[str]:
+    at, left = 0, []
+    for t in texts:
+        words = t.split(" ")
+        kept = " ".join(w for w, g in zip(words, gone[at : at + len(words)].tolist()) if not g)
+        at += len(words)
+        if kept:
+            left.append(kept)
+    return left
+
+
 def main_texts(pages: list[str | None], run: int = RUN, share: float = SHARE) -> list[str]:
     """Main text of each of one host's pages."""
-    cut = [blocks(p) for p in pages]
-    with_article = [any(m and not d for _, m, d in c) for c in cut]
-    chosen = [[t for t, m, d in c if not d and (m or not a)] for c, a in zip(cut, with_article)]
+    cut = [_chosen(p) for p in pages]
+    with_article = [a for a, _ in cut]
+    chosen = [t for _, t in cut]
     ids: dict[str, int] = {}
     distinct: dict[tuple, int] = {}
     streams = {True: ([], [], []), False: ([], [], [])}
@@ -190,14 +215,7 @@ def main_texts(pages: list[str | None], run: int = RUN, share: float = SHARE) ->
     for i, (texts, article) in enumerate(zip(chosen, with_article)):
         first = distinct.get((article, *texts) if article else (article, i), i)
         if first in gone:
-            at, left = 0, []
-            for t in texts:
-                words = t.split(" ")
-                kept = " ".join(w for w, g in zip(words, gone[first][at : at + len(words)].tolist()) if not g)
-                at += len(words)
-                if kept:
-                    left.append(kept)
-            texts = left
+            texts = _without(texts, gone[first])
         out.append("\n".join(texts))
     return out
 
@@ -212,21 +230,144 @@ def _group(run: int, share: float):
     return of
 
 
+def _cut(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Pages -> their texts and a key that pages of equal texts share."""
+    schema = pa.schema([("page_id", pa.int64()), ("url", pa.string()), ("host", pa.string()), ("parts", pa.int64()), ("key", pa.binary()), ("article", pa.bool_()), ("text", pa.string())])
+    for part in parts:
+        for begin in range(0, part.num_rows, 500):
+            rows = []
+            for *row, page in zip(*(part.slice(begin, 500).column(c).to_pylist() for c in ("page_id", "url", "host", "parts", "html"))):
+                article, texts = _chosen(page)
+                text = "\n".join(texts)
+                rows.append((*row, xxhash.xxh3_128_digest(f"{article:d}{text}".encode("utf-8", "surrogatepass")), article, text))
+            if rows:
+                yield _batch(rows, schema)
+
+
+def _hashed_runs(text: str, run: int, hashes: Hashes) -> tuple[np.ndarray, np.ndarray]:
+    """Two hashes of every run of words; texts of a page are parted by line ends."""
+    h = hashes.of(text.encode("utf-8", "surrogatepass").replace(b"\n", b" ").split(b" "))
+    return gram_hashes(h, run).view(np.int64), gram_hashes(mixed(h ^ np.uint64(0x5851F42D4C957F2D)), run).view(np.int64)
+
+
+def _both(runs: tuple[np.ndarray, np.ndarray], at) -> list[tuple[int, int]]:
+    return list(zip(runs[0][at].tolist(), runs[1][at].tolist()))
+
+
+def _rows(rows: list[tuple], schema: pa.Schema) -> pa.Table:
+    return pa.Table.from_batches([_batch(rows, schema)] if rows else [], schema)
+
+
+_COUNTS = pa.schema([("host", pa.string()), ("part", pa.int64()), ("article", pa.bool_()), ("h", pa.int64()), ("g", pa.int64()), ("n", pa.int64())])
+
+
+def _counted(run: int, share: float):
+    """Neighbourhood -> pages of each run without articles, of each run on a share of its articles, and (h null) its articles."""
+
+    def of(part: pa.Table) -> pa.Table:
+        hashes, plain, often, articles = Hashes(200_000), Counter(), Counter(), []
+        for article, text, copies in zip(*(part.column(c).to_pylist() for c in ("article", "text", "copies"))):
+            runs = _hashed_runs(text, run, hashes)
+            if article:
+                articles.append(runs)
+            else:
+                for k in set(_both(runs, slice(None))):
+                    plain[k] += copies
+        least = share * len(articles) - 1e-9
+        if articles:
+            values, counts = np.unique(np.concatenate([np.unique(h) for h, _ in articles]), return_counts=True)
+            values = values[counts >= least]
+            for runs in articles:
+                often.update(set(_both(runs, np.isin(runs[0], values))))
+        host, at = part.column("host")[0].as_py(), part.column("part")[0].as_py()
+        rows = [(host, at, False, *k, c) for k, c in plain.items()] + [(host, at, True, *k, c) for k, c in often.items() if c >= least]
+        return _rows([*rows, (host, at, True, None, None, len(articles))], _COUNTS)
+
+    return of
+
+
+def _recounted(run: int):
+    """Neighbourhood's articles and the host's candidate runs -> on how many articles each is."""
+
+    def of(part: pa.Table, asked: pa.Table) -> pa.Table:
+        hashes, n, values = Hashes(200_000), Counter(), asked.column("h").to_numpy()
+        wanted = set(zip(asked.column("h").to_pylist(), asked.column("g").to_pylist()))
+        for text in part.column("text").to_pylist() if wanted else ():
+            runs = _hashed_runs(text, run, hashes)
+            n.update(wanted.intersection(_both(runs, np.isin(runs[0], values))))
+        host, at = (part.column(c)[0].as_py() if part.num_rows else None for c in ("host", "part"))
+        return _rows([(host, at, True, *k, c) for k, c in n.items()], _COUNTS)
+
+    return of
+
+
+def _cleared(run: int):
+    """Neighbourhood and the runs that go -> main text by key, of pages that lose any."""
+    schema = pa.schema([("host", pa.string()), ("key", pa.binary()), ("left", pa.string())])
+
+    def of(part: pa.Table, runs: pa.Table) -> pa.Table:
+        hashes, rows = Hashes(200_000), []
+        gone = {True: set(), False: set()}
+        for article, *k in zip(*(runs.column(c).to_pylist() for c in ("article", "h", "g"))):
+            gone[article].add(tuple(k))
+        values = {a: np.array([h for h, _ in ks], np.int64) for a, ks in gone.items()}
+        for host, key, article, text in zip(*(part.column(c).to_pylist() for c in ("host", "key", "article", "text"))):
+            if gone[article]:
+                mine = _hashed_runs(text, run, hashes)
+                maybe = np.flatnonzero(np.isin(mine[0], values[article]))
+                hit = np.array([i for i, k in zip(maybe.tolist(), _both(mine, maybe)) if k in gone[article]], np.int64)
+                covered = np.zeros(text.count(" ") + text.count("\n") + 1, bool)
+                for step in range(run):
+                    covered[hit + step] = True
+                if covered.any() and not (article and 2 * covered.sum() >= len(covered)):
+                    rows.append((host, key, "\n".join(_without(text.split("\n"), covered))))
+        return _rows(rows, schema)
+
+    return of
+
+
+def _of_large_hosts(pages: DataFrame, hosts: DataFrame, run: int, share: float) -> DataFrame:
+    """The same for hosts of several neighbourhoods: page_id, url, text, n_chars. hosts: host, parts.
+
+    One table of distinct texts is written; pages are cut again at the end, which costs less than a second table.
+    """
+    counts = "host string, part long, article boolean, h long, g long, n long"
+    cut = pages.join(hosts, "host").select("page_id", "url", "host", "parts", "html")
+    cut = cut.mapInArrow(_cut, "page_id long, url string, host string, parts long, key binary, article boolean, text string")
+    once = cut.where("text <> ''").groupBy("host", "key").agg(F.max("article").alias("article"), F.max("text").alias("text"), F.max("parts").alias("parts"), F.count("*").alias("copies"))
+    dealt = stored(once.withColumn("part", F.pmod(F.xxhash64("key"), "parts")).drop("parts"), "dealt")
+    local = stored(dealt.groupBy("host", "part").applyInArrow(_counted(run, share), counts), "runs")
+    plain = local.where("not article")
+    twice = plain.groupBy("host", "h", "g").agg(F.sum("n").alias("n")).where("n >= 2").drop("n")
+    maybe = local.where("article and h is not null").select("host", "h", "g").distinct()
+    parts = hosts.select("host", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - F.lit(1).cast("long"))).alias("part"))
+    asked = maybe.join(parts, "host")
+    again = dealt.where("article").groupBy("host", "part").cogroup(asked.groupBy("host", "part")).applyInArrow(_recounted(run), counts)
+    articles = local.where("article and h is null").groupBy("host").agg(F.sum("n").alias("articles"))
+    often = again.groupBy("host", "h", "g").agg(F.sum("n").alias("n")).join(articles, "host").where(F.col("n") >= F.greatest(F.lit(LEAST), F.col("articles") * share))
+    cols = ["host", "part", "article", "h", "g"]
+    gone = plain.join(twice, ["host", "h", "g"]).select(*cols).union(often.select("host", "h", "g").join(parts, "host").withColumn("article", F.lit(True)).select(*cols))
+    gone = stored(gone, "gone")
+    cleared = stored(dealt.groupBy("host", "part").cogroup(gone.groupBy("host", "part")).applyInArrow(_cleared(run), "host string, key binary, left string"), "cleared")
+    text = F.coalesce("left", "text")
+    return cut.join(cleared, ["host", "key"], "left").select("page_id", "url", text.alias("text"), F.length(text).cast("long").alias("n_chars"))
+
+
 def extract(pages: DataFrame, run: int = RUN, share: float = SHARE, most: int = PAGES) -> DataFrame:
     """page_id, url, text, n_chars: a row for each row of pages.
 
-    One shuffle of the pages, by host and neighbourhood. Hosts with more than most pages are counted first, on
-    urls alone; that list is broadcast only if its checked number of rows is small, else joined by shuffle.
+    One shuffle of the pages by host; those of hosts with more than most pages go by neighbourhoods. These hosts are
+    counted first, on urls alone; that list is broadcast only if its checked number of rows is small, else joined by shuffle.
     """
     host = F.coalesce(F.lower(F.regexp_extract("url", r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]*)", 1)), F.lit(""))
     lean = pages.select("page_id", "url", "html", host.alias("host"))
     large = lean.groupBy("host").agg(F.count("*").alias("n")).where(F.col("n") > most)
-    large = large.select("host", F.ceil(F.col("n") / most).alias("parts"))
-    large = stored(large, "hosts")
-    if large.count() <= BROADCAST_HOSTS:
-        large = F.broadcast(large)
-    dealt = lean.join(large, "host", "left").withColumn("part", F.pmod(F.xxhash64("page_id", "url"), F.coalesce("parts", F.lit(1))))
-    return dealt.select("host", "part", "page_id", "url", "html").groupBy("host", "part").applyInArrow(_group(run, share), "page_id long, url string, text string, n_chars long")
+    large = stored(large.select("host", F.ceil(F.col("n") / most).cast("long").alias("parts")), "hosts")
+    n_large = large.count()
+    hosts = F.broadcast(large) if n_large <= BROADCAST_HOSTS else large
+    small = lean.join(hosts, "host", "left_anti") if n_large else lean
+    out = small.groupBy("host").applyInArrow(_group(run, share), "page_id long, url string, text string, n_chars long")
+    return out.union(_of_large_hosts(lean, hosts, run, share)) if n_large else out
 
 
 def op3_html_main_text(spark, sf_dir: str) -> DataFrame:

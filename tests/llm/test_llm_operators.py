@@ -390,6 +390,25 @@ def test_main_text_without_article(spark):
     assert {k: v[0] for k, v in got.items()} == want and all(len(t) == n for t, n in got.values())
 
 
+def test_main_text_over_neighbourhoods(spark):
+    """A large host gives what it gives as one neighbourhood: notices on two pages only, runs on half of the articles, copies."""
+    r = random.Random(9)
+    say = lambda n: " ".join(f"w{r.randrange(10_000)}" for _ in range(n))
+    rows, half = [], say(9)
+    for i in range(0, 60, 2):  # each notice stands on two pages of the host
+        notice = say(8)
+        rows += [(i + k, "http://a.example/", f"<body><p>{say(20)}</p><p>{notice}</p>") for k in (0, 1)]
+    for i in range(100, 140):
+        rows.append((i, "http://a.example/", f"<article><p>{say(30)}</p><p>{half if i % 5 < 3 else say(9)}</p></article>"))
+    rows += [(i, "http://a.example/", rows[60][2]) for i in range(140, 190)] + [(190, "http://a.example/", None), (191, "http://b.example/", "<p>b")]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    want = dict(zip([r[0] for r in rows[:-1]], html_main_text.main_texts([r[2] for r in rows[:-1]]))) | {191: "b"}
+    assert all(len(want[i].split()) == 20 for i in range(60)) and half not in "".join(want.values())
+    for most in (1000, 25):
+        got = html_main_text.extract(df, most=most).collect()
+        assert {x["page_id"]: x["text"] for x in got} == want and len(got) == len(rows) and all(x["n_chars"] == len(x["text"]) for x in got)
+
+
 def test_run_groups_against_tuples():
     tokens = np.array([1, 2, 3, 1, 2, 3, -1, 2, 3, 1, 2, -2, 1, 2, 3])
     for run in (1, 2, 3, 5):
