@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -99,18 +101,54 @@ def doc_linkage(spark, d):
     return h.join(first, "h").where("doc_id <> a").select("a", F.col("doc_id").alias("b"))
 
 
-def vector_linkage(spark, d, k=3):
-    """For each vector with an id divisible by 100, its k nearest of the same label by cosine, as a field metric in per-mille."""
+def _nearest(k):
+    """Chunks of queries met with chunks of vectors -> each query's k nearest there; floors by sums in order, as SQL takes them."""
+    schema = pa.schema([("q", pa.int64()), ("vec_id", pa.int64()), ("cosine", pa.int64())])
+
+    def run(parts):
+        for part in parts:
+            for i in range(part.num_rows):
+                qs, vs = part.column("qs")[i].as_py(), part.column("vs")[i].as_py()
+                if len(qs[0]["e"]) != len(vs[0]["e"]):
+                    continue
+                ids, q, v = np.array([x["vec_id"] for x in vs]), np.array([x["e"] for x in qs]), np.array([x["e"] for x in vs])
+                lengths = [np.sqrt(np.cumsum(x * x, axis=1)[:, -1]) for x in (q, v)]
+                rows = []
+                for x, one, length, near in zip(qs, q, lengths[0], 1000 * (q @ v.T) / np.outer(*lengths)):
+                    others = np.flatnonzero(ids != x["q"])
+                    if not len(others):
+                        continue
+                    bound = np.sort(near[others])[-min(k, len(others))]
+                    others = others[near[others] >= np.floor(bound - 1e-6) - 1e-6]
+                    cos = np.floor(np.cumsum(v[others] * one, axis=1)[:, -1] * 1000 / (lengths[1][others] * length)).astype(np.int64)
+                    rows += [(x["q"], int(ids[others[j]]), int(cos[j])) for j in np.lexsort((ids[others], -cos))[:k]]
+                yield pa.RecordBatch.from_arrays([pa.array([r[c] for r in rows], pa.int64()) for c in range(3)], schema=schema)
+
+    return run
+
+
+def vector_linkage(spark, d, k=3, chunk=512):
+    """For each vector with an id divisible by 100, its k nearest of all by cosine, as a field metric in per-mille.
+
+    Queries and vectors are dealt to chunks of about so many, and each chunk of queries meets each chunk of vectors of its
+    length. Vectors that have no direction (null, empty, zero, with nulls or not finite) have no cosine and are left out.
+    """
     from pyspark.sql import Window
 
-    v = table(spark, d, "embeddings").select("vec_id", "label", F.col("embedding").cast("array<double>").alias("e"))
-    norm = lambda x: F.sqrt(F.aggregate(x, F.lit(0.0), lambda s, y: s + y * y))
-    v = v.withColumn("n", norm(F.col("e")))
-    q = v.where("vec_id % 100 = 0").select(F.col("vec_id").alias("q"), "label", F.col("e").alias("qe"), F.col("n").alias("qn"))
-    dot = F.aggregate(F.zip_with("e", "qe", lambda x, y: x * y), F.lit(0.0), lambda s, y: s + y)
-    met = v.join(q, "label").where("vec_id <> q").select("q", "vec_id", F.floor(dot * 1000 / (F.col("n") * F.col("qn"))).cast("long").alias("cosine"))
+    v = table(spark, d, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("e"))
+    finite = F.forall("e", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < 1e150)) & F.exists("e", lambda x: F.abs(x) > 1e-150)
+    v = stored(v.where(F.col("vec_id").isNotNull() & finite).withColumn("dim", F.size("e")), "vectors")
+
+    def chunks(rows, of, name):
+        n = rows.count() // chunk + 1
+        return stored(rows.withColumn("at", F.pmod(F.xxhash64("vec_id"), F.lit(n))).groupBy("dim", "at").agg(F.collect_list(of).alias(name)), name).drop("at")
+
+    vs = chunks(v, F.struct("vec_id", "e"), "vs")
+    qs = chunks(v.where("vec_id % 100 = 0"), F.struct(F.col("vec_id").alias("q"), "e"), "qs")
+    # no join on the length, which all vectors may share: chunks of other lengths are passed over when they meet
+    near = vs.select("vs").crossJoin(qs.select("qs")).mapInArrow(_nearest(k), "q long, vec_id long, cosine long")
     at = F.row_number().over(Window.partitionBy("q").orderBy(F.desc("cosine"), "vec_id"))
-    return met.withColumn("place", at.cast("long")).where(F.col("place") <= k)
+    return near.withColumn("place", at.cast("long")).where(F.col("place") <= k)
 
 
 QUERIES = {

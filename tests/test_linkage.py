@@ -1,10 +1,12 @@
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from pricescope.io.layers import table
 from pricescope.link import blocking, feeds, normalize, resolve, similarity
+from pricescope.workloads import linkage
 
 
 @pytest.fixture(scope="module")
@@ -119,3 +121,20 @@ def test_learned_synonyms_are_used(spark, sf, records):
     assert any({"lg", "large"} == set(p) or {"sm", "small"} == set(p) or {"wdgt", "widget"} == set(p) for p in found)
     again = normalize.normalize(feeds.dirty_feeds(table(spark, sf, "part")), learned)
     assert again.count() == records.count()
+
+
+def test_nearest_vectors_over_all_labels(spark, tmp_path):
+    r = np.random.default_rng(3)
+    x = r.normal(size=(420, 8))
+    x[201] = x[200]
+    rows = [(i, [float(y) for y in e], None if i == 100 else i % 5) for i, e in enumerate(x)] + [(500, None, 1), (600, [0.0] * 8, 1), (700, [1.0] * 3, 1)]
+    spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int").write.parquet(f"{tmp_path}/embeddings.parquet")
+    want = []
+    for q in range(0, 420, 100):
+        # summed in order, as the query says
+        cos = {i: int(np.floor(sum(a * b for a, b in zip(e, x[q])) * 1000 / (sum(a * a for a in e) ** 0.5 * sum(a * a for a in x[q]) ** 0.5))) for i, e in enumerate(x) if i != q}
+        want += [(q, i, cos[i], p) for p, i in enumerate(sorted(cos, key=lambda i: (-cos[i], i))[:3], 1)]
+    for chunk in (1024, 50):
+        got = linkage.vector_linkage(spark, str(tmp_path), chunk=chunk).select("q", "vec_id", "cosine", "place").collect()
+        assert sorted(map(tuple, got)) == sorted(want)
+    assert any(i % 5 != q % 5 for q, i, _, _ in want)
