@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..io.layers import table
@@ -94,13 +94,45 @@ def method_table(spark, d):
 
 
 def doc_linkage(spark, d):
-    """Near copies of short texts: equal word sets in a source pair, by sorted word sets; pairs with Jaccard per-mille of words."""
+    """Texts of equal word sets, each with the first of them: Jaccard 1 only. For near copies, doc_near_linkage."""
     docs = table(spark, d, "documents").select("doc_id", F.array_sort(F.array_distinct(F.split(F.lower("text"), r"\s+"))).alias("ws"))
     h = docs.select("doc_id", "ws", F.md5(F.array_join("ws", " ")).alias("h"))
     first = h.groupBy("h").agg(F.min("doc_id").alias("a"), F.count("*").alias("n")).where("n > 1")
     return h.join(first, "h").where("doc_id <> a").select("a", F.col("doc_id").alias("b"))
 
 
+def near_copies(docs, percent=75, n=5):
+    """(a, b, jaccard): all pairs of documents whose sets of n-word runs reach percent, with their Jaccard per-mille.
+
+    Of two such sets, the rarest runs of one (all but percent of it, and one more) meet the rarest of the other; sizes
+    then rule out most, and full sets decide. Equal sets are one while they are compared. Texts without words, nulls and
+    rows without doc_id have no pairs; shorter texts are one run; rows of one doc_id are its first text.
+    """
+    words = F.filter(F.split(F.lower("text"), r"\s+"), lambda w: w != "")
+    runs = F.when(F.size("w") <= n, F.array(F.xxhash64("w"))).otherwise(F.transform(F.sequence(F.lit(0), F.size("w") - n), lambda i: F.xxhash64(*[F.get("w", i + j) for j in range(n)])))
+    one = docs.where("doc_id is not null").groupBy("doc_id").agg(F.min("text").alias("text")).select("doc_id", words.alias("w")).where("size(w) > 0")
+    sets = stored(one.select("doc_id", F.array_sort(F.array_distinct(runs)).alias("s")).withColumn("c", F.unhex(F.md5(F.array_join("s", ",")))), "sets")
+    classes = sets.groupBy("c").agg(F.max("s").alias("s")).withColumn("m", F.size("s"))
+    all_ = classes.select("c", "m", F.explode("s").alias("x"))
+    ranked = all_.join(all_.groupBy("x").agg(F.count("*").alias("df")), "x")
+    at = F.row_number().over(Window.partitionBy("c").orderBy("df", "x"))
+    first = stored(ranked.withColumn("at", at).where(F.col("at") <= F.col("m") - F.ceil(F.col("m") * percent / 100) + 1).where("df > 1").select("c", "m", "x"), "first")
+    left, right = first.withColumnsRenamed({"c": "ca", "m": "ma"}), first.withColumnsRenamed({"c": "cb", "m": "mb"})
+    like = F.least("ma", "mb") * 100 >= F.greatest("ma", "mb") * percent
+    maybe = stored(left.join(right, "x").where((F.col("ca") < F.col("cb")) & like).select("ca", "cb").distinct(), "maybe")
+    full = maybe.join(classes.select(F.col("c").alias("ca"), F.col("s").alias("sa")), "ca").join(classes.select(F.col("c").alias("cb"), F.col("s").alias("sb")), "cb")
+    both = full.select("ca", "cb", F.size(F.array_intersect("sa", "sb")).alias("i"), (F.size("sa") + F.size("sb")).alias("t"))
+    near = both.where(F.col("i") * 100 >= (F.col("t") - F.col("i")) * percent).select("ca", "cb", F.expr("cast(i * 1000l div (t - i) as long)").alias("jaccard"))
+    own = sets.select("doc_id", "c")
+    ends = near.unionAll(classes.select(F.col("c").alias("ca"), F.col("c").alias("cb"), F.lit(1000).cast("long").alias("jaccard")))
+    met = ends.join(own.select(F.col("doc_id").alias("p"), F.col("c").alias("ca")), "ca").join(own.select(F.col("doc_id").alias("q"), F.col("c").alias("cb")), "cb")
+    return met.where("ca <> cb or p < q").select(F.least("p", "q").alias("a"), F.greatest("p", "q").alias("b"), "jaccard")
+
+
+def doc_near_linkage(spark, d):
+    return near_copies(table(spark, d, "documents"))
+
+
 def _nearest(k):
     """Chunks of queries met with chunks of vectors -> each query's k nearest there; floors by sums in order, as SQL takes them."""
     schema = pa.schema([("q", pa.int64()), ("vec_id", pa.int64()), ("cosine", pa.int64())])
@@ -133,8 +165,6 @@ def vector_linkage(spark, d, k=3, chunk=512):
     Queries and vectors are dealt to chunks of about so many, and each chunk of queries meets each chunk of vectors of its
     length. Vectors that have no direction (null, empty, zero, with nulls or not finite) have no cosine and are left out.
     """
-    from pyspark.sql import Window
-
     v = table(spark, d, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("e"))
     finite = F.forall("e", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < 1e150)) & F.exists("e", lambda x: F.abs(x) > 1e-150)
     v = stored(v.where(F.col("vec_id").isNotNull() & finite).withColumn("dim", F.size("e")), "vectors")
@@ -180,6 +210,7 @@ QUERIES = {
     "duplicate_rate": lambda s, d: R.duplicate_rate(R.true_pairs(records(s, d)), records(s, d)),
     "link_methods": method_table,
     "doc_linkage": doc_linkage,
+    "doc_near_linkage": doc_near_linkage,
     "vector_linkage": vector_linkage,
 }
 

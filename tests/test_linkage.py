@@ -138,3 +138,23 @@ def test_nearest_vectors_over_all_labels(spark, tmp_path):
         got = linkage.vector_linkage(spark, str(tmp_path), chunk=chunk).select("q", "vec_id", "cosine", "place").collect()
         assert sorted(map(tuple, got)) == sorted(want)
     assert any(i % 5 != q % 5 for q, i, _, _ in want)
+
+
+def test_near_copies_against_brute_force(spark):
+    r = random.Random(4)
+    say = lambda n: " ".join(r.choices("abcdefghijklmnopqrstuvwxyz", k=n))
+    base, rows = say(60), [(90, None), (91, " "), (92, "one"), (93, "One"), (None, "one")]
+    for i in range(40):
+        near = base.split()
+        for j in r.sample(range(60), i % 5):
+            near[j] = "other"
+        rows.append((i, " ".join(near) if i % 4 else say(60)))
+    sets = {}
+    for d, t in rows:
+        w = (t or "").lower().split()
+        if d is not None and w:
+            sets[d] = {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))}
+    share = lambda a, b: len(a & b) / len(a | b)
+    want = sorted((a, b, 1000 * len(sets[a] & sets[b]) // len(sets[a] | sets[b])) for a in sets for b in sets if a < b and share(sets[a], sets[b]) >= 0.75)
+    got = sorted(map(tuple, linkage.near_copies(spark.createDataFrame(rows, "doc_id long, text string")).collect()))
+    assert got == want and any(j < 1000 for _, _, j in got)
