@@ -214,12 +214,53 @@ def test_line_dedup(spark, none):
     df = spark.createDataFrame(rows, "doc_id long, text string")
     with_h = [tuple(x) for x in df.select("doc_id", "text", F.xxhash64("text")).collect()]
     for t in (1, 2):
-        got = line_dedup.line_dedup(df, threshold=t, least=20).select("doc_id", "kept_text", "n_lines", "n_removed").collect()
-        assert set(map(tuple, got)) == set(by_brute_lines(with_h, t, 20))
+        got = line_dedup.line_dedup(df, threshold=t, least=20, few=3).select("row.doc_id", "kept_text", "n_lines", "n_removed").collect()
+        assert Counter(map(tuple, got)) == Counter(by_brute_lines(with_h, t, 20))
     assert line_dedup.line_dedup(none).count() == 0
     assert line_dedup.deduplicated(none).columns == none.columns
 
 
+def test_line_dedup_with_one_hot_segment(spark):
+    """Lines of one template: with another word somewhere, with a longer word, and numbered ones, all under the same keys."""
+    from pyspark.sql import functions as F
+
+    r = random.Random(1)
+    vocab = ["".join(r.choices("abcdefgh", k=r.randint(3, 6))) for _ in range(60)]
+    base, rows = [r.choice(vocab) for _ in range(14)], []
+    for d in range(300):
+        w = list(base)
+        w[r.randrange(14)] = r.choice(vocab)
+        if r.random() < 0.3:
+            w[r.randrange(14)] += r.choice("xyz")
+        rows.append((d, " ".join(w) + "\n" + " ".join(r.choices(vocab, k=9))))
+    rows += [(1000 + i, f"item number {i:04d} of the same long template that goes on for a while") for i in range(90)]
+    names = {"th": F.lit("c"), "row": F.lit(1), "lid": F.lit(2), "_h": F.lit(3), "key": F.lit(4), "places": F.lit(5), "n_chars": F.lit(6)}
+    df = spark.createDataFrame(rows, "doc_id long, text string").withColumns(names)
+    with_h = [tuple(x) for x in df.select("doc_id", "text", F.xxhash64("text")).collect()]
+    want = Counter(by_brute_lines(with_h, 2, 40))
+    for few, levels in ((16, 3), (2, 6)):
+        got = line_dedup.line_dedup(df, few=few, levels=levels).select("row.doc_id", "kept_text", "n_lines", "n_removed").collect()
+        assert Counter(map(tuple, got)) == want
+    left = line_dedup.deduplicated(df).drop("doc_id", "text", "n_chars").distinct().collect()
+    assert [tuple(x) for x in left] == [("c", 1, 2, 3, 4, 5)]
+
+
+def test_edits_bit_parallel(spark):
+    r = random.Random(1)
+    rows = []
+    for _ in range(600):
+        a = "".join(r.choices("ab\u00e9\U0001f600", k=r.randint(0, 14)))
+        x = list(a)
+        for _ in range(r.randint(0, 4)):
+            k = r.randrange(len(x) + 1)
+            x[k : k + r.randint(0, 1)] = r.choice([[], ["z"], ["a"]])
+        rows.append((a, "".join(x)))
+    df = spark.createDataFrame(rows, "a string, b string")
+    for t in (1, 2, 3):
+        got = df.select("a", "b", line_dedup.within(df["a"], df["b"], t).alias("near")).collect()
+        assert all(g["near"] == (edits(g["a"], g["b"]) <= t) for g in got)
+
+
 def tokenizer(name):
     from pricescope import _tokenizer_assets
     from tokenizers import Tokenizer
