@@ -32,7 +32,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import SPACES, let, stored, table
+from .common import SPACES, discard, let, stored, table
 
 THRESHOLD, LEAST = 2, 40
 #: Longest list of lines under one key that is joined as it is; how often longer ones are refined.
@@ -201,10 +201,10 @@ def _late(rows: DataFrame, t: int) -> DataFrame:
     return late.unionAll(other)
 
 
-def _late_in_long_lists(texts: DataFrame, hot: DataFrame, t: int, few: int, levels: int) -> list[DataFrame]:
-    """Late lines of keys that more than few lines share."""
+def _late_in_long_lists(texts: DataFrame, hot: DataFrame, t: int, few: int, levels: int) -> tuple[list[DataFrame], list[DataFrame]]:
+    """Late lines of keys that more than few lines share; and the tables that these are read from."""
     if hot.isEmpty():
-        return []
+        return [], []
     # by segment matched and shift, which the number of the probe says
     probes = _probes(t)
     of = lambda k: F.element_at(F.array(*[F.lit(p[k]) for p in probes]), F.col("probe") + 1)
@@ -218,16 +218,17 @@ def _late_in_long_lists(texts: DataFrame, hot: DataFrame, t: int, few: int, leve
         parts = F.when(F.col("i") == i, _parts(F.lit(0), length, F.col("d"), F.lit(t), i, at, size, F.col("shift"))).otherwise(parts)
     # each line asks with all of its keys, and answers (own) with those of its segments
     rows = rows.withColumn("parts", parts).withColumn("own", F.explode(F.when(F.col("probe") <= t, F.array(F.lit(True), F.lit(False))).otherwise(F.array(F.lit(False)))))
-    rows, late = rows.select("own", "key", "lid", "first", "line", "sig", "parts"), []
+    rows, late, made = rows.select("own", "key", "lid", "first", "line", "sig", "parts"), [], []
     for level in range(levels + 1):
         counts = rows.where("own").select("key", "lid").distinct().groupBy("key").agg(F.count("*").alias("n"))
         more = (F.col("n") > few) & (F.size("parts") > 0) if level < levels else F.lit(False)
         rows = stored(rows.join(counts, "key").withColumn("more", more).drop("n"), f"level{level}")
+        made.append(rows)
         late.append(_late(rows.where("not more"), t))
         if level == levels or rows.where("more").isEmpty():
             break
         rows = _refined(rows.where("more").drop("more"), t)
-    return late
+    return late, made
 
 
 def late_lines(lines: DataFrame, threshold: int = THRESHOLD, least: int = LEAST, few: int = FEW, levels: int = LEVELS) -> DataFrame:
@@ -239,8 +240,11 @@ def late_lines(lines: DataFrame, threshold: int = THRESHOLD, least: int = LEAST,
     # the lines are shuffled once, without a sort: the wanted ones are the hashed side
     wanted = pairs.select("a").unionAll(pairs.select("b")).unionAll(hot.select("lid")).toDF("lid").distinct()
     texts = stored(long.join(wanted.hint("shuffle_hash"), "lid", "left_semi"), "texts")
-    found = [near_pairs(texts, pairs, threshold).select(F.col("late").alias("first"))] + _late_in_long_lists(texts, hot, threshold, few, levels)
-    return stored(reduce(DataFrame.unionAll, found).select("first.*").distinct(), "late")
+    found, levels_ = _late_in_long_lists(texts, hot, threshold, few, levels)
+    found.append(near_pairs(texts, pairs, threshold).select(F.col("late").alias("first")))
+    late = stored(reduce(DataFrame.unionAll, found).select("first.*").distinct(), "late")
+    discard(met, pairs, texts, *levels_)
+    return late
 
 
 def line_dedup(docs: DataFrame, threshold: int = THRESHOLD, least: int = LEAST, few: int = FEW, levels: int = LEVELS) -> DataFrame:
@@ -253,6 +257,8 @@ def line_dedup(docs: DataFrame, threshold: int = THRESHOLD, least: int = LEAST,
     kept = lines.select("first.*").withColumn("gone", F.lit(0)).unionAll(late.select(*keys).withColumn("gone", F.lit(1)))
     kept = kept.groupBy(*keys).agg(F.max("gone").alias("gone")).where("gone = 0")
     kept = kept.groupBy("doc_id", "th").agg(F.collect_list("pos").alias("places")).select(F.col("doc_id").alias("kd"), F.col("th").alias("kt"), "places")
+    kept = stored(kept, "kept")
+    discard(lines, late)
     rows = docs.select(F.struct("*").alias("row"), F.col("doc_id").alias("kd_"), F.xxhash64("text").alias("kt_"))
     rows = rows.join(kept, F.col("kd_").eqNullSafe(F.col("kd")) & (F.col("kt_") == F.col("kt")), "left")
 
