@@ -1,15 +1,19 @@
-"""Quality rules with fixed thresholds that a language or source can loosen, native functions only.
-
-Base measures come from the whole text. For four ratios, a mergeable quantile sketch is kept by language
-and source: counts of per-mille bins, which add up under union and bound each quantile's error by one bin
-at any size. A document is rejected where a ratio lies beyond its group's far-out fence, median plus FENCE
-times the distance from median to upper quartile, and beyond the whole language's fence too. Groups with few
-documents take their language's sketch, then the sketch of all, both merged from the same bins. No fence goes below
-its floor (FLOORS), and a source's never below its language's, so a group can loosen a rule and never tighten it.
-On the tables at hand no fence rises over its floor: there the four floors decide.
-
-Nulls: a null text has no words; null lang and source are groups of their own. Extra columns pass by unread.
-Repeated rows count as often as they are there.
+"""Quality rules whose thresholds come from the corpus, native functions only.
+
+Base measures come from the whole text. Four ratios (symbols, exclamation marks, repeated lines, repeated words) are
+held against fences that each group of language and source sets itself. A mergeable quantile sketch is kept by group:
+counts of bins, which add up under union and bound each quantile's error by one bin at any size. The fence is
+
+    upper quantile + FENCE * max(upper quantile - median, what one event is worth in a document of median size).
+
+The last term keeps a group in which nearly every document has a ratio of 0 from rejecting the first symbol it meets:
+it is taken from the group's own sketch of sizes, so groups of long documents have tight fences and groups of short
+ones loose fences. No threshold is fixed. The upper quantile is the upper quartile where junk may be a tenth of a group,
+the upper decile where clean texts themselves have a long tail (UPPER). Groups of under LEAST_GROUP documents, whose
+quantiles say little, take their language's fence, and languages of so few the fence of all, merged from the same bins.
+
+Nulls: a null text has no words; null lang and source are groups of their own. Extra columns pass by unread, whatever
+their names. Repeated rows count as often as they are there.
 """
 
 from __future__ import annotations
@@ -19,10 +23,12 @@ from pyspark.sql import functions as F
 
 from .common import SPACES, let, stored, table
 
-FENCE, LEAST_GROUP = 8, 100
-#: Each ratio and the per-mille that no fence goes below: what a clean text may have wherever it comes from.
-FLOORS = {"m_symbols": 40, "m_bangs": 40, "m_lines": 400, "m_repeats": 350}
-METRICS = tuple(FLOORS)
+FENCE, LEAST_GROUP, BINS = 16, 100, 10_000
+#: Each ratio: what it is a share of, the quantile (numerator, denominator) that stands for the upper end, and how much one event counts
+#: (a window that stands twice marks six words).
+RATIOS = {"symbols": ("of_chars", (3, 4), 1), "bangs": ("of_chars", (3, 4), 1), "lines": ("of_lines", (9, 10), 1), "repeats": ("of_words", (9, 10), 6)}
+UPPER = {name: quantile for name, (_, quantile, _) in RATIOS.items()}
+SIZES = ("of_chars", "of_lines", "of_words")
 
 
 def _repeat_words(words: Column) -> Column:
@@ -85,23 +91,32 @@ def measures(docs: DataFrame) -> DataFrame:
     )
 
 
-def _per_mille(part: str, whole: str) -> Column:
-    return F.when(F.col(whole) > 0, F.least(F.lit(1000), F.floor(F.col(part) * 1000 / F.col(whole)))).otherwise(0).cast("int")
+def _share(part: str, whole: str) -> Column:
+    """In ten-thousandths."""
+    return F.when(F.col(whole) > 0, F.least(F.lit(BINS), F.floor(F.col(part) * BINS / F.col(whole)))).otherwise(0).cast("long")
+
+
+def _rounded(size: str) -> Column:
+    """A size by its six leading bits."""
+    shift = F.greatest(F.lit(0), F.length(F.bin(size)) - 6)
+    return F.call_function("shiftleft", F.call_function("shiftright", F.col(size), shift), shift)
 
 
 def with_ratios(measured: DataFrame) -> DataFrame:
     failed = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
     return measured.withColumns(
         {
-            "m_symbols": _per_mille("n_symbols", "word_chars"), "m_bangs": _per_mille("n_bangs", "word_chars"), "m_lines": _per_mille("n_dup_lines", "n_lines"),
-            "m_repeats": _per_mille("n_repeat_words", "n_words"), "base_failed": failed,
+            "m_symbols": _share("n_symbols", "word_chars"), "m_bangs": _share("n_bangs", "word_chars"), "m_lines": _share("n_dup_lines", "n_lines"),
+            "m_repeats": _share("n_repeat_words", "n_words"), "base_failed": failed,
         }
     )
 
 
 def sketch(rows: DataFrame, *keys: str) -> DataFrame:
-    """Mergeable quantile sketch: counts by key, metric and per-mille bin of the documents that pass the base rules."""
-    bins = rows.where("not base_failed").select(*keys, F.explode(F.map_from_arrays(F.array(*map(F.lit, METRICS)), F.array(*METRICS))).alias("metric", "bin"))
+    """Mergeable quantile sketch: counts by key, metric and bin of the documents that pass the base rules. Sizes are binned too."""
+    names = [*RATIOS, *SIZES]
+    values = [F.col(f"m_{m}") for m in RATIOS] + [_rounded(c) for c in ("word_chars", "n_lines", "n_words")]
+    bins = rows.where("not base_failed").select(*keys, F.explode(F.map_from_arrays(F.array(*map(F.lit, names)), F.array(*values))).alias("metric", "bin"))
     return bins.groupBy(*keys, "metric", "bin").agg(F.count("*").alias("n"))
 
 
@@ -110,48 +125,59 @@ def merged(bins: DataFrame, *keys: str) -> DataFrame:
 
 
 def fences(bins: DataFrame, *keys: str) -> DataFrame:
-    """keys, metric -> n, fence: lower median and upper quartile are the bins in which the ranks fall."""
+    """keys -> n, a fence for each ratio. Quantiles are the bins in which the ranks fall."""
     group = Window.partitionBy(*keys, "metric")
     run = bins.withColumn("upto", F.sum("n").over(group.orderBy("bin"))).withColumn("n_all", F.sum("n").over(group))
-    of = run.groupBy(*keys, "metric").agg(
+
+    def quantile(name: str, part: int, whole: int) -> Column:
+        return F.min(F.when((F.col("metric") == name) & (F.col("upto") * whole >= F.col("n_all") * part), F.col("bin")))
+
+    of = run.groupBy(*keys).agg(
         F.max("n_all").alias("n"),
-        F.min(F.when(F.col("upto") * 2 >= F.col("n_all"), F.col("bin"))).alias("q50"),
-        F.min(F.when(F.col("upto") * 4 >= F.col("n_all") * 3, F.col("bin"))).alias("q75"),
+        *[quantile(m, 1, 2).alias(f"mid_{m}") for m in (*RATIOS, *SIZES)],
+        *[quantile(m, *UPPER[m]).alias(f"up_{m}") for m in RATIOS],
     )
-    floor = F.element_at(F.map_from_arrays(F.array(*map(F.lit, FLOORS)), F.array(*map(F.lit, FLOORS.values()))), F.col("metric"))
-    return of.withColumn("fence", F.greatest(floor, F.col("q50") + FENCE * (F.col("q75") - F.col("q50"))))
+
+    def fence(m: str) -> Column:
+        whole, _, event = RATIOS[m]
+        least = F.floor(F.lit(event * BINS) / F.greatest(F.lit(1), F.col(f"mid_{whole}")))
+        return (F.col(f"up_{m}") + FENCE * F.greatest(F.col(f"up_{m}") - F.col(f"mid_{m}"), least)).cast("long")
+
+    return of.select(*keys, "n", *[fence(m).alias(f"f_{m}") for m in RATIOS])
 
 
 def thresholds(rows: DataFrame) -> DataFrame:
-    """lang, source -> a fence for each metric."""
+    """lang, source -> a fence for each ratio."""
     bins = stored(sketch(rows, "lang", "source"), "sketch")
-    every = fences(merged(bins)).select(F.col("metric").alias("em"), F.col("fence").alias("f_all"))
-    langs = fences(merged(bins, "lang"), "lang").select(F.col("lang").alias("ll"), F.col("metric").alias("lm"), F.col("fence").alias("f_lang"), F.col("n").alias("n_lang"))
     own = fences(bins, "lang", "source")
-    all_of = own.join(every, F.col("metric") == F.col("em")).join(langs, F.col("lang").eqNullSafe(F.col("ll")) & (F.col("metric") == F.col("lm")))
-    wide = F.when(F.col("n_lang") >= LEAST_GROUP, F.col("f_lang")).otherwise(F.col("f_all"))
-    fence = F.when(F.col("n") >= LEAST_GROUP, F.greatest(F.col("fence"), wide)).otherwise(wide)
-    one = all_of.withColumn("f", fence).groupBy("lang", "source")
-    return one.agg(*[F.max(F.when(F.col("metric") == m, F.col("f"))).alias(f"f{m[1:]}") for m in METRICS])
+    langs = fences(merged(bins, "lang"), "lang").select(F.col("lang").alias("ll"), F.col("n").alias("n_lang"), *[F.col(f"f_{m}").alias(f"l_{m}") for m in RATIOS])
+    every = fences(merged(bins)).select(*[F.col(f"f_{m}").alias(f"a_{m}") for m in RATIOS])  # one row
+    both = own.join(langs, F.col("lang").eqNullSafe(F.col("ll"))).crossJoin(every)
+    return both.select("lang", "source", *[F.when(F.col("n") >= LEAST_GROUP, F.col(f"f_{m}")).when(F.col("n_lang") >= LEAST_GROUP, F.col(f"l_{m}")).otherwise(F.col(f"a_{m}")).alias(f"f_{m}") for m in RATIOS])
 
 
 def quality_rules(docs: DataFrame) -> DataFrame:
-    """A row for each document: doc_id, lang, source, th, the measures, base_failed and kept."""
+    """A row for each document: doc_id, lang, source, th, the measures, base_failed, the fences f_* of its group and kept.
+
+    A group all of whose documents fail the base rules has no fence, and needs none.
+    """
     rows = stored(with_ratios(measures(docs)), "measures")
     limits = thresholds(rows).withColumnsRenamed({"lang": "tl", "source": "ts"})
     both = rows.join(limits, F.col("lang").eqNullSafe(F.col("tl")) & F.col("source").eqNullSafe(F.col("ts")), "left")
     within = F.lit(True)
-    for m in METRICS:
-        within &= F.col(m) <= F.coalesce(F.col(f"f{m[1:]}"), F.lit(1000))
+    for m in RATIOS:
+        within &= F.col(f"m_{m}") <= F.coalesce(F.col(f"f_{m}"), F.lit(BINS))
     return both.withColumn("kept", ~F.col("base_failed") & within).drop("tl", "ts")
 
 
 def kept_documents(docs: DataFrame) -> DataFrame:
     """docs without those that the rules reject; columns as they were."""
-    names = docs.columns
-    verdict = quality_rules(docs).where("kept").select(F.col("doc_id").alias("_d"), F.col("th").alias("_t"), F.col("lang").alias("_l"), F.col("source").alias("_s")).distinct()
-    same = F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("_h") == F.col("_t")) & F.col("lang").eqNullSafe(F.col("_l")) & F.col("source").eqNullSafe(F.col("_s"))
-    return docs.withColumn("_h", F.xxhash64("text")).join(verdict, same, "left_semi").select(*names)
+    verdict = quality_rules(docs).where("kept").select("doc_id", "th", "lang", "source").distinct()
+    rows = docs.select(F.struct("*").alias("row"), F.xxhash64("text").alias("own"))
+    same = F.col("own") == F.col("th")
+    for c in ("doc_id", "lang", "source"):
+        same &= F.col("row").getField(c).eqNullSafe(verdict[c])
+    return rows.join(verdict, same, "left_semi").select("row.*")
 
 
 def op5_quality_rules(spark, sf_dir: str) -> DataFrame:
@@ -183,33 +209,35 @@ with t as (
   from t left join nw using (rid) left join ln using (rid) left join cov using (rid)
 ), r as (
   select *, n_words < 50 or 100 * n_repeat_words > 50 * n_words as base_failed,
-         case when word_chars > 0 then least(1000, n_symbols * 1000 // word_chars) else 0 end as m_symbols,
-         case when word_chars > 0 then least(1000, n_bangs * 1000 // word_chars) else 0 end as m_bangs,
-         case when n_lines > 0 then least(1000, n_dup_lines * 1000 // n_lines) else 0 end as m_lines,
-         case when n_words > 0 then least(1000, n_repeat_words * 1000 // n_words) else 0 end as m_repeats
+         case when word_chars > 0 then least(10000, n_symbols * 10000 // word_chars) else 0 end as m_symbols,
+         case when word_chars > 0 then least(10000, n_bangs * 10000 // word_chars) else 0 end as m_bangs,
+         case when n_lines > 0 then least(10000, n_dup_lines * 10000 // n_lines) else 0 end as m_lines,
+         case when n_words > 0 then least(10000, n_repeat_words * 10000 // n_words) else 0 end as m_repeats
   from m
-), b as (
-  select coalesce(lang, chr(1)) as lang, coalesce(source, chr(1)) as source, metric, bin from (
-    select lang, source, unnest(['m_symbols', 'm_bangs', 'm_lines', 'm_repeats']) as metric, unnest([m_symbols, m_bangs, m_lines, m_repeats]) as bin from r where not base_failed)
-), floors(metric, floor) as (
-  values ('m_symbols', 40), ('m_bangs', 40), ('m_lines', 400), ('m_repeats', 350)
-), own as (
-  select lang, source, metric, count(*) as n, quantile_disc(bin, 0.5) as q50, quantile_disc(bin, 0.75) as q75 from b group by all
-), lng as (
-  select lang, metric, count(*) as n, quantile_disc(bin, 0.5) as q50, quantile_disc(bin, 0.75) as q75 from b group by all
-), alls as (
-  select metric, quantile_disc(bin, 0.5) as q50, quantile_disc(bin, 0.75) as q75 from b group by all
+), z as (
+  select coalesce(lang, chr(1)) as lang, coalesce(source, chr(1)) as source, m_symbols, m_bangs, m_lines, m_repeats,
+         (word_chars >> c) << c as chars, (n_lines >> l) << l as lines, (n_words >> w) << w as words
+  from (select *, greatest(0, length(bin(word_chars)) - 6)::int as c, greatest(0, length(bin(n_lines::bigint)) - 6)::int as l,
+               greatest(0, length(bin(n_words)) - 6)::int as w from r where not base_failed)
+), q as (
+  select lang, source, grouping_id(lang, source) as g, count(*) as n,
+         quantile_disc(m_symbols, 0.5) as s5, quantile_disc(m_symbols, 0.75) as s9, quantile_disc(m_bangs, 0.5) as b5, quantile_disc(m_bangs, 0.75) as b9,
+         quantile_disc(m_lines, 0.5) as l5, quantile_disc(m_lines, 0.9) as l9, quantile_disc(m_repeats, 0.5) as r5, quantile_disc(m_repeats, 0.9) as r9,
+         greatest(1, quantile_disc(chars, 0.5)) as chars, greatest(1, quantile_disc(lines, 0.5)) as lines, greatest(1, quantile_disc(words, 0.5)) as words
+  from z group by grouping sets ((lang, source), (lang), ())
 ), f as (
-  select own.lang, own.source, own.metric, own.n, greatest(floor, own.q50 + 8 * (own.q75 - own.q50)) as fo,
-         case when lng.n >= 100 then greatest(floor, lng.q50 + 8 * (lng.q75 - lng.q50)) else greatest(floor, alls.q50 + 8 * (alls.q75 - alls.q50)) end as fw
-  from (from own join floors using (metric)) own join lng using (lang, metric) join alls using (metric)
+  select lang, source, g, n, s9 + 16 * greatest(s9 - s5, 10000 // chars) as fs, b9 + 16 * greatest(b9 - b5, 10000 // chars) as fb,
+         l9 + 16 * greatest(l9 - l5, 10000 // lines) as fl, r9 + 16 * greatest(r9 - r5, 60000 // words) as fr
+  from q
 ), lim as (
-  select lang, source, metric, case when n >= 100 then greatest(fo, fw) else fw end as lim from f
+  select o.lang, o.source, case when o.n >= 100 then o.fs when l.n >= 100 then l.fs else a.fs end as fs,
+         case when o.n >= 100 then o.fb when l.n >= 100 then l.fb else a.fb end as fb,
+         case when o.n >= 100 then o.fl when l.n >= 100 then l.fl else a.fl end as fl,
+         case when o.n >= 100 then o.fr when l.n >= 100 then l.fr else a.fr end as fr
+  from (from f where g = 0) o join (from f where g = 1) l on o.lang = l.lang cross join (from f where g = 3) a
 ), v as (
-  select rid, bool_and(x.bin <= coalesce(lim.lim, 1000)) as ok from (
-    select rid, coalesce(lang, chr(1)) as lang, coalesce(source, chr(1)) as source,
-           unnest(['m_symbols', 'm_bangs', 'm_lines', 'm_repeats']) as metric, unnest([m_symbols, m_bangs, m_lines, m_repeats]) as bin from r) x
-  left join lim using (lang, source, metric) group by rid
+  select rid, m_symbols <= coalesce(fs, 10000) and m_bangs <= coalesce(fb, 10000) and m_lines <= coalesce(fl, 10000) and m_repeats <= coalesce(fr, 10000) as ok
+  from r left join lim on coalesce(r.lang, chr(1)) = lim.lang and coalesce(r.source, chr(1)) = lim.source
 )
 select doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, not base_failed and ok as kept
 from r join v using (rid)
