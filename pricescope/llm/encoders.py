@@ -2,7 +2,7 @@
 
 Both vocabularies cut a text into pieces that never reach over certain places, so ids of a text are the
 ids of its chunks, and chunks that come again need no second run of the merges. One memory a Python
-worker serves all its tasks; it is bounded and drops everything when full.
+worker serves all its tasks; it is bounded.
 """
 
 from __future__ import annotations
@@ -34,8 +34,9 @@ def _alphabet() -> dict[int, int]:
 
 
 _BYTES = _alphabet()
+_SPACE = chr(_BYTES[32])
 #: Chunks in a generation, for words and for bytes, whose users hold more beside; longer chunks aren't kept.
-MOST_CHUNKS, LONGEST_CHUNK = {True: 600_000, False: 400_000}, 64
+MOST_CHUNKS, LONGEST_CHUNK = {True: 600_000, False: 350_000}, 64
 
 
 class Encoder(dict):
@@ -60,15 +61,20 @@ class Encoder(dict):
             return _SPLIT.split(text)
         return text.replace(" ", "\0 ").replace("\n", "\0\n\0").split("\0")
 
+    def _merged(self, piece: str) -> bytes:
+        """Ids of a piece that the vocabulary's cutting leaves whole, in its alphabet."""
+        return array("I", [t.id for t in self.model.tokenize(piece)]).tobytes()
+
     def __missing__(self, chunk: str) -> bytes:
         if (found := self.old.get(chunk)) is None:
-            if not (m := _PLAIN.fullmatch(chunk)):
+            if chunk.isascii() and (chunk if self.words else chunk.removeprefix(" ")).isalpha():
+                found = self._merged(chunk.lower() if self.words else chunk.replace(" ", _SPACE))
+            elif not (m := _PLAIN.fullmatch(chunk)):
                 found = array("I", self.tokenizer.encode(chunk, add_special_tokens=False).ids).tobytes()
             elif m[2]:
                 found = self[m[1]] + self[m[2]]
-            else:  # what the vocabulary's cutting leaves whole goes to the merges as it is
-                piece = chunk.lower() if self.words else chunk
-                found = array("I", [t.id for t in self.model.tokenize(piece.encode().decode("latin-1").translate(_BYTES))]).tobytes()
+            else:
+                found = self._merged((chunk.lower() if self.words else chunk).encode().decode("latin-1").translate(_BYTES))
         if len(chunk) <= LONGEST_CHUNK:
             if len(self) >= MOST_CHUNKS[self.words]:
                 self.old = dict(self)

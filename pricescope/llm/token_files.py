@@ -16,13 +16,14 @@ import json
 import struct
 import uuid
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.fs as pafs
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import _batch, shared_dir, stored, table
@@ -47,14 +48,18 @@ def widths_for(ids: np.ndarray) -> list[int]:
     return best[0][1]
 
 
-def _pack(values: np.ndarray, width: int) -> bytes:
-    """Four values make width / 2 bytes, the first value in the low bits."""
-    four = np.zeros((-(-len(values) // 4), 4), np.uint64)
-    four.reshape(-1)[: len(values)] = values
-    word = four[:, 0].copy()
-    for k in (1, 2, 3):
-        word |= four[:, k] << np.uint64(k * width)
-    return np.ascontiguousarray(word.astype("<u8").view(np.uint8).reshape(-1, 8)[:, : width // 2]).tobytes()
+def _pack(values: np.ndarray, width: int, step: int = 1 << 18) -> bytes:
+    """Four values make width / 2 bytes, the first value in the low bits; some at a time, so copies stay small."""
+    out = []
+    for lo in range(0, len(values), step):
+        some = values[lo : lo + step]
+        four = np.zeros((-(-len(some) // 4), 4), np.uint64)
+        four.reshape(-1)[: len(some)] = some & np.uint32((1 << width) - 1)
+        word = four[:, 0].copy()
+        for k in (1, 2, 3):
+            word |= four[:, k] << np.uint64(k * width)
+        out.append(np.ascontiguousarray(word.astype("<u8").view(np.uint8).reshape(-1, 8)[:, : width // 2]).tobytes())
+    return b"".join(out)
 
 
 def _unpack(data: np.ndarray, width: int, begin: int, end: int) -> np.ndarray:
@@ -82,10 +87,10 @@ def encode(doc_ids: list[int | None], lengths: np.ndarray, ids: np.ndarray) -> b
     put("doc_ids", np.array([-1 if d is None else d for d in doc_ids], "<i8").tobytes())
     put("doc_nulls", np.packbits(np.array([d is None for d in doc_ids], np.uint8), bitorder="little").tobytes())
     put("offsets", np.r_[0, np.cumsum(lengths)].astype("<i8").tobytes())
-    rest, counts = ids.astype(np.uint32), []
+    rest, counts = ids.astype(np.uint32, copy=False), []
     for k, w in enumerate(widths):
         counts.append(len(rest))
-        put(f"level{k}", _pack(rest & np.uint32((1 << w) - 1), w))
+        put(f"level{k}", _pack(rest, w))
         if k + 1 < len(widths):
             rest = rest >> np.uint32(w)
             more = rest > 0
@@ -161,33 +166,38 @@ class TokenFile:
         return out
 
 
+def _file_system(folder: str):
+    return pafs.FileSystem.from_uri(folder if "://" in folder or folder.startswith(("file:", "hdfs:")) else f"file://{folder}")
+
+
 def _write(folder: str, tokenizer: str, end_id: int):
     schema = pa.schema([("path", pa.string()), ("part", pa.int64()), ("docs", pa.int64()), ("tokens", pa.int64())])
 
     def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = encoder(tokenizer, False)
-        docs, lengths, flat = [], [], []
+        docs, lengths, flat, end = [], array("q"), array("I"), array("I", [end_id])
         for part in parts:
-            docs += part.column(0).to_pylist()
-            for texts in grouped(part.column(1).to_pylist(), lambda t: len(t or ""), 1 << 20):
-                for ids in own.ids(texts):
-                    flat.append(np.append(ids, np.uint32(end_id)).astype("<u4"))
-                    lengths.append(len(ids) + 1)
+            for lo in range(0, part.num_rows, 500):
+                some = part.slice(lo, 500)
+                docs += some.column(0).to_pylist()
+                for texts in grouped(some.column(1).to_pylist(), lambda t: len(t or ""), 1 << 20):
+                    for ids in own.ids(texts):
+                        flat.frombytes(ids.tobytes())
+                        flat.extend(end)
+                        lengths.append(len(ids) + 1)
         if docs:
             number = TaskContext.get().partitionId()
-            fs, at = pafs.FileSystem.from_uri(folder if "://" in folder or folder.startswith(("file:", "hdfs:")) else f"file://{folder}")
+            fs, at = _file_system(folder)
             fs.create_dir(at, recursive=True)
             name = f"{at}/part-{number:06d}-{uuid.uuid4().hex}.tok"  # an attempt that is lost leaves a file that no manifest names
-            ids = np.concatenate(flat)
-            flat.clear()
             with fs.open_output_stream(name) as f:
-                f.write(encode(docs, np.array(lengths), ids))
-            yield _batch([(name.rsplit("/", 1)[1], number, len(docs), len(ids))], schema)
+                f.write(encode(docs, np.array(lengths), np.frombuffer(flat, "<u4")))
+            yield _batch([(name.rsplit("/", 1)[1], number, len(docs), len(flat))], schema)
 
     return run
 
 
-def write_tokens(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 2, bytes_a_file: int = 24 << 20) -> DataFrame:
+def write_tokens(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 2, bytes_a_file: int = 16 << 20) -> DataFrame:
     """Writes docs' ids, each document's end id after it, to folder in ascending doc_id order.
 
     Returns the manifest, a row a file: path (name in the folder), part (files' order), docs, tokens.
@@ -200,13 +210,15 @@ def write_tokens(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 2,
     return stored(ranged.mapInArrow(_write(folder, tokenizer, end_id), "path string, part long, docs long, tokens long"), "manifest")
 
 
-def _digests(starts: dict[str, int]):
+def _digests(folder: str):
     schema = pa.schema([("doc_id", pa.int64()), ("start", pa.int64()), ("n_tokens", pa.int64()), ("ids_crc32", pa.int64())])
 
     def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        fs, root = _file_system(folder)
         for part in parts:
-            for path, data in zip(part.column(0).to_pylist(), part.column(1)):
-                file, begin = TokenFile(data.as_buffer()), starts[path.rsplit("/", 1)[1]]
+            for name, begin in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
+                with fs.open_input_file(f"{root}/{name}") as f:
+                    file = TokenFile(f.readall())
                 at, docs = file.offsets, file.doc_ids
                 for lo in range(0, len(docs), 2000):
                     hi = min(lo + 2000, len(docs))
@@ -220,22 +232,24 @@ def _digests(starts: dict[str, int]):
     return run
 
 
+def file_starts(manifest: DataFrame, block: int = 1024) -> DataFrame:
+    """path -> start: tokens of all files before it. Sums of blocks of files first, so no task orders all files."""
+    cells = manifest.select("path", "part", "tokens", F.floor(F.col("part") / block).alias("block"))
+    whole = cells.groupBy("block").agg(F.sum("tokens").alias("all"))
+    upto = Window.orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
+    whole = whole.select("block", F.coalesce(F.sum("all").over(upto), F.lit(0)).alias("before"))
+    own = Window.partitionBy("block").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    return cells.join(whole, "block").select("path", (F.col("before") + F.coalesce(F.sum("tokens").over(own), F.lit(0))).cast("long").alias("start"))
+
+
 def read_digests(spark: SparkSession, folder: str, manifest: DataFrame) -> DataFrame:
     """doc_id, start, n_tokens, ids_crc32 of every document in the manifest's files, from the files.
 
-    The driver holds one row a file, for the places where files start.
+    Tasks get names and starts and open the files themselves, so no content is shuffled and the driver holds no list.
     """
-    starts, at = {}, 0
-    for row in manifest.orderBy("part").collect():
-        starts[row["path"]] = at
-        at += row["tokens"]
-    out = "doc_id long, start long, n_tokens long, ids_crc32 long"
-    if not starts:
-        return spark.createDataFrame([], out)
-    names = manifest.select(F.col("path").alias("name"))
-    files = spark.read.format("binaryFile").option("pathGlobFilter", "*.tok").load(folder).select("path", "content")
-    files = files.withColumn("name", F.substring_index("path", "/", -1)).join(F.broadcast(names), "name", "left_semi")
-    return files.select("path", "content").mapInArrow(_digests(starts), out)
+    n = max(1, manifest.count())
+    files = file_starts(manifest).repartition(n, "path")
+    return files.mapInArrow(_digests(folder), "doc_id long, start long, n_tokens long, ids_crc32 long")
 
 
 def token_digests(docs: DataFrame, tokenizer: str, end_id: int = 2) -> DataFrame:
