@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 from .common import Hashes, _batch, components, gram_hashes, stored, table
 
 SHINGLE, PERCENT, K, SHARED = 5, 75, 64, 24
-MOST = 4096
+MOST, MOST_SHINGLES = 4096, 4_000_000
 #: Estimates err by (0.75 * 0.25 / 64) ** 0.5 = 0.054; pairs are given up at over five times that below the threshold.
 SLACK = 0.28
 
@@ -201,10 +201,11 @@ def near_links(docs: DataFrame, base: DataFrame, percent: int = PERCENT, n: int
     clusters = few.select("lead", "cls", "n_shingles", "sketch").groupBy("lead").applyInArrow(_estimate(k, percent), "cluster binary, cls binary")
     many = sized.where(F.col("n") > most).select(F.col("lead").alias("cluster"), "cls")
     clusters = stored(clusters.union(many).distinct(), "clusters")
-    blocks = clusters.groupBy("cluster").agg(F.ceil(F.count("*") / most).cast("int").alias("blocks"))
-    members = clusters.join(blocks, "cluster").withColumn("block", F.pmod(F.xxhash64("cls"), F.col("blocks")))
-    reps = classes.select("cls", F.col("r.doc_id").alias("doc_id"), F.col("r.th").alias("th"))
-    members = stored(members.join(reps, "cls"), "members")
+    reps = classes.select("cls", F.col("r.doc_id").alias("doc_id"), F.col("r.th").alias("th"), "n_shingles")
+    named = stored(clusters.join(reps, "cls"), "named")
+    # so many members, and so many shingles of theirs, to a block: long texts make smaller blocks
+    blocks = named.groupBy("cluster").agg(F.ceil(F.greatest(F.count("*") / most, F.sum("n_shingles") / MOST_SHINGLES)).cast("int").alias("blocks"))
+    members = stored(named.join(blocks, "cluster").withColumn("block", F.pmod(F.xxhash64("cls"), F.col("blocks"))).drop("n_shingles"), "members")
     texts = docs.select("doc_id", "text", F.xxhash64("text").alias("th"))
     # a shuffle at every size: the list of members grows with the corpus, so it isn't broadcast even where it would fit
     whole = texts.hint("merge").join(members.select("doc_id", "th").distinct(), ["doc_id", "th"], "left_semi")
@@ -249,10 +250,9 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT, n: int = SHINGLE, k
 
 def deduplicated(docs: DataFrame, **options) -> DataFrame:
     """docs with one document of each component, the least doc_id's; columns as they were."""
-    names = docs.columns
-    kept = near_duplicates(docs, **options).where("kept").select(F.col("doc_id").alias("_d")).distinct()
-    once = docs.join(kept, F.col("doc_id").eqNullSafe(F.col("_d")), "left_semi")
-    return once.select(*names)
+    kept = near_duplicates(docs, **options).where("kept").select(F.col("doc_id").alias("kd")).distinct()
+    rows = docs.select(F.struct("*").alias("row"))
+    return rows.join(kept, F.col("row.doc_id").eqNullSafe(F.col("kd")), "left_semi").select("row.*")
 
 
 def op8_minhash_dedup(spark, sf_dir: str) -> DataFrame:

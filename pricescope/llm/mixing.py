@@ -10,7 +10,7 @@ third of all rows so sorts 1/4096 of them.
 
 Nulls: a null text has size 0; null sources are one source, ordered last; a null doc_id draws the key of
 the empty string. Rows that share doc_id and text are interchangeable and ordered by a hash of the text.
-A source whose documents have no words gets target 0. Columns with other names are kept.
+A source whose documents have no words gets target 0. mixed_documents() keeps all columns, whatever their names.
 """
 
 from __future__ import annotations
@@ -37,9 +37,9 @@ def draw(doc_id: Column, seed: int) -> Column:
 
 
 def targets(sources: DataFrame, weights=WEIGHTS, share: float = SHARE, most: float = MOST_EPOCHS) -> DataFrame:
-    """source_key, source_size -> target. One row a source; a stated share of all sizes, dealt by weight.
+    """source, source_size -> target. One row a source; a stated share of all sizes, dealt by weight.
 
-    Water filling: sources are ordered by size over weight; a source is full if, at its own level, all smaller
+    Its windows hold all sources in one task, a few numbers each: millions of them fit. Water filling: sources are ordered by size over weight; a source is full if, at its own level, all smaller
     ones being full, the rest would overflow it. Prefix sums over the ordered sources say how many are full.
     """
     n = len(weights)
@@ -58,17 +58,15 @@ def targets(sources: DataFrame, weights=WEIGHTS, share: float = SHARE, most: flo
 
 
 def mix(docs: DataFrame, *, weights=WEIGHTS, share: float = SHARE, most: float = MOST_EPOCHS, seed: int = 7, boundary: str = "cut") -> DataFrame:
-    """docs with size, source_size, target and taken beside their columns (those names in docs are replaced).
+    """doc_id, source, tie (hash of the text), size, source_size, target, epochs, extra, taken: a row for each row of docs.
 
     boundary: what becomes of the document in which the budget ends: "cut" takes only the words that are left,
     "whole" takes it whole if that comes nearer to the target than leaving it.
     """
     if boundary not in ("cut", "whole"):
         raise ValueError(f"no such boundary: {boundary}")
-    own = docs.drop("size", "source_size", "target", "taken")
-    made = ["_size", "_source", "_key", "_bucket", "_tie"]
     size = F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long")
-    lean = own.select("doc_id", "source", "text").select("doc_id", "source", size.alias("size"), F.xxhash64("text").alias("tie"))
+    lean = docs.select("doc_id", "source", size.alias("size"), F.xxhash64("text").alias("tie"))
     lean = lean.withColumn("key", -F.ln(draw(F.col("doc_id"), seed)) / quality(F.col("size")))
     # -ln(u) is exponential and 1 - exp(-key) uniform for quality 1: buckets are about equally full.
     lean = lean.withColumn("bucket", F.floor((1 - F.exp(-F.col("key"))) * BUCKETS).cast("int"))
@@ -100,13 +98,13 @@ def mixed_documents(docs: DataFrame, **options) -> DataFrame:
 
     Whole documents only. Copies of one doc_id and text are taken alike: the row draws them together.
     """
-    names = docs.columns
     take = mix(docs, boundary="whole", **options)
     # a document without words takes no budget: its epochs count as for others
-    take = take.select(F.col("doc_id").alias("_d"), F.col("tie").alias("_t"), (F.col("epochs") + (F.col("extra") > 0).cast("long")).cast("int").alias("_n"))
-    take = take.groupBy("_d", "_t").agg(F.max("_n").alias("_n"))
-    both = docs.withColumn("_h", F.xxhash64("text")).join(take, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("_h") == F.col("_t")))
-    return both.withColumn("_copy", F.explode(F.array_repeat(F.lit(0), F.col("_n")))).select(*names)
+    take = take.select(F.col("doc_id").alias("td"), F.col("tie").alias("tt"), (F.col("epochs") + (F.col("extra") > 0).cast("long")).cast("int").alias("n"))
+    take = take.groupBy("td", "tt").agg(F.max("n").alias("n"))
+    rows = docs.select(F.struct("*").alias("row"), F.xxhash64("text").alias("own"))
+    both = rows.join(take, F.col("row.doc_id").eqNullSafe(F.col("td")) & (F.col("own") == F.col("tt")))
+    return both.select("row", F.explode(F.array_repeat(F.lit(0), F.col("n"))).alias("copy")).select("row.*")
 
 
 def op4_mixing(spark, sf_dir: str) -> DataFrame:

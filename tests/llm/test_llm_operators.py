@@ -398,6 +398,32 @@ def test_quality_rules_keep_clean_documents(spark):
     assert n.get((1, False), 0) <= 0.005 * n[1, True] and n.get((0, True), 0) <= 0.1 * n[0, False]
 
 
+def test_fences_are_the_groups_own(spark):
+    """Groups differ in their fences, and so do verdicts on the same text; none is a constant."""
+    df = common.table(spark, "/root/testdata/sf0.1", "documents").where("lang = 'en'")
+    done = quality_rules.quality_rules(df)
+    for m in ("symbols", "repeats"):
+        assert done.select(f"f_{m}").distinct().count() > 1
+    r = random.Random(4)
+    say = lambda n: " ".join(r.choices("abcdefghijklmnopqrstuvwxyz", k=1)[0] + str(r.randrange(10_000)) for _ in range(n))
+    odd = say(300) + " $ % & # *" * 6
+    rows = [(i, say(300) + (" $ % & # * $ % & # *" * (i % 3 + 1) if i % 2 else ""), "en", "prices" if i % 2 else "prose") for i in range(400)]
+    rows += [(900, odd, "en", "prices"), (901, odd, "en", "prose"), (902, say(300) + " $" * 500, "en", "prices")]
+    got = {x["doc_id"]: x["kept"] for x in quality_rules.quality_rules(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")).collect()}
+    assert got[900] and not got[901] and not got[902] and all(got[i] for i in range(400))
+
+
+def test_clashing_columns_come_back(docs):
+    """Extra columns of any name are kept as they were by what returns documents."""
+    names = ["_h", "_d", "_t", "_l", "_s", "_n", "_copy", "row", "own", "th", "kd", "td", "tt", "n", "copy", "tie", "line", "key"]
+    df = docs.selectExpr("doc_id", "text", "lang", "source", *[f"'{c}' as `{c}`" for c in names])
+    for f in (quality_rules.kept_documents, mixing.mixed_documents, minhash_dedup.deduplicated, line_dedup.deduplicated):
+        out = f(df)
+        assert out.columns == df.columns
+        rows = out.collect()
+        assert rows and all(r[c] == c for r in rows for c in names)
+
+
 def test_classifier(spark, docs, none):
     df = common.table(spark, "/root/testdata/sf0.01", "documents")
     labels = common.table(spark, "/root/testdata/sf0.01", "labels")
