@@ -44,8 +44,11 @@ def _over_edges(local: DataFrame, count: Column) -> DataFrame:
     return per.select("pid", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("base"))
 
 
-def adaptive_blocks(records: DataFrame, keys: dict[str, Column], theta: int = THETA, ranges: int | None = None) -> DataFrame:
-    """(pass, block, rec_id, portal): in each key's order, a record too unlike the one before it opens a block."""
+def adaptive_blocks(records: DataFrame, keys: dict[str, Column], theta: int = THETA, ranges: int | None = None, places: bool = False) -> DataFrame:
+    """(pass, block, rec_id, portal): in each key's order, a record too unlike the one before it opens a block.
+
+    places: also the record's place in the key's order, for windows in blocks that are too large.
+    """
     passes = []
     for name, key in keys.items():
         dealt = _ranges(records, key, ranges)
@@ -58,7 +61,8 @@ def adaptive_blocks(records: DataFrame, keys: dict[str, Column], theta: int = TH
         local = local.withColumn("opens", (before.isNull() | (sim_permille(before, F.col("k")) < theta)).cast("long"))
         local = local.withColumn("run", F.sum("opens").over(w))
         base = _over_edges(local, F.sum("opens"))
-        passes.append(local.join(F.broadcast(base), "pid").select(F.lit(name).alias("pass"), (F.col("base") + F.col("run")).cast("long").alias("block"), "rec_id", "portal"))
+        place = [F.struct("k", "rec_id").alias("place")] if places else []
+        passes.append(local.join(F.broadcast(base), "pid").select(F.lit(name).alias("pass"), (F.col("base") + F.col("run")).cast("long").alias("block"), "rec_id", "portal", *place))
     return reduce(DataFrame.unionAll, passes)
 
 
@@ -93,7 +97,9 @@ def refine_by_head(blocks: DataFrame, records: DataFrame, keys: dict[str, Column
 def candidate_pairs(blocks: DataFrame, prepartition: bool = True, b_max: int | None = B_MAX, width: int = WIDTH) -> DataFrame:
     """(a, b), a < b: records that share a block in a pass; not of one portal, with prepartition.
 
-    In blocks over b_max, only records at most width - 1 apart are paired, so the number of pairs is linear in records.
+    In blocks over b_max, only records at most width - 1 apart in the key's order are paired (that of rec_id, if blocks
+    come without places), so the number of pairs is linear in records; capped_blocks() tells which these are, and
+    b_max=None pairs all.
     """
     sized = blocks.join(blocks.groupBy("pass", "block").agg(F.count("*").alias("n")), ["pass", "block"])
     other = F.col("pa") != F.col("pb") if prepartition else F.lit(True)
@@ -102,7 +108,7 @@ def candidate_pairs(blocks: DataFrame, prepartition: bool = True, b_max: int | N
     right = normal.select("pass", "block", F.col("rec_id").alias("b"), F.col("portal").alias("pb"))
     pairs = left.join(right, ["pass", "block"]).where((F.col("a") < F.col("b")) & other).select("a", "b")
     if b_max is not None:
-        large = sized.where(F.col("n") > b_max).withColumn("at", F.row_number().over(Window.partitionBy("pass", "block").orderBy("rec_id")))
+        large = sized.where(F.col("n") > b_max).withColumn("at", F.row_number().over(Window.partitionBy("pass", "block").orderBy("place" if "place" in blocks.columns else "rec_id")))
         pairs = pairs.unionAll(_near(large, ["pass", "block"], width, prepartition))
     return pairs.distinct()
 

@@ -46,9 +46,9 @@ def fuse(records: DataFrame, entity: DataFrame, fields: list[str], policy: str =
         if policy == "union":
             aggs.append(F.min(value).alias(f))
         elif policy == "longest":
-            aggs.append(F.max(F.when(value.isNotNull(), F.struct(F.length(value.cast("string")), value)))["col2"].alias(f))
+            aggs.append(F.max(F.when(value.isNotNull(), F.struct(F.length(value.cast("string")).alias("n"), value.alias("v"))))["v"].alias(f))
         elif policy == "newest":
-            aggs.append(F.max(F.when(value.isNotNull(), F.struct(F.col("rec_id"), value)))[f].alias(f))
+            aggs.append(F.max(F.when(value.isNotNull(), F.struct(F.col("rec_id").alias("n"), value.alias("v"))))["v"].alias(f))
         elif policy == "most_frequent":
             aggs.append(F.mode(value, True).alias(f))
         else:
@@ -150,7 +150,7 @@ def hybrid_match(records: DataFrame, config: LinkConfig | None = None) -> DataFr
     if by_code is not None:
         placed = by_code.select(F.col("a").alias("rec_id")).union(by_code.select("b")).distinct()
         rest = records.join(placed, "rec_id", "left_anti")
-    blocks = blocking.adaptive_blocks(rest, c.keys, c.theta)
+    blocks = blocking.adaptive_blocks(rest, c.keys, c.theta, places=True)
     pairs = blocking.candidate_pairs(blocks, c.prepartition, c.b_max)
     found = similarity.decide(similarity.weigh(similarity.compare(pairs, rest, c.metric), c.weights), c.threshold).select("a", "b", F.lit("fields").alias("via"))
     return found if by_code is None else by_code.select("a", "b", F.lit("code").alias("via")).unionAll(found)

@@ -321,6 +321,15 @@ def _pushed(states: DataFrame, cls: str, ord_: Column) -> DataFrame:
     return states.withColumn("stack", F.concat("stack", frame)).withColumn("seq", F.concat("seq", F.array(ord_.cast("int"))))
 
 
+def allowed(pages: DataFrame, settings: dict[str, str]) -> DataFrame:
+    """Pages as a program's settings let them in: content_policy names elements that are left out, parted by commas."""
+    if unknown := set(settings) - {"content_policy"}:
+        raise ValueError(f"no such setting for captured pages: {sorted(unknown)}")
+    for tag in filter(None, (t.strip() for t in settings.get("content_policy", "").split(","))):
+        pages = pages.withColumn("html", F.regexp_replace("html", rf"(?is)<{tag}\b[^>]*>.*?</{tag}\s*>|<{tag}\b[^>]*>", ""))
+    return pages
+
+
 class Run:
     def __init__(self, program: Program, pages: DataFrame, edges: DataFrame, best: DataFrame | None):
         self.program, self.pages, self.edges, self.best = program, pages, edges, best
@@ -330,6 +339,38 @@ class Run:
         self.trace: list[DataFrame] = []
         self.cls, self.debug = "", False
 
+    def answered(self, states: DataFrame, dialogs: dict[str, str]) -> DataFrame:
+        """Dialogues that pages open (a column dialog with their kind) get the class's default reply, kept as a
+        parameter; a state whose page opens one without a reply can't go on."""
+        if "dialog" not in self.pages.columns:
+            return states
+        asked = self.pages.where("dialog is not null").select(F.col("page_id").alias("dp"), F.col("dialog").alias("kind"))
+        replies = F.create_map(*[F.lit(x) for pair in dialogs.items() for x in pair]) if dialogs else F.create_map().cast("map<string,string>")
+        reply, open_ = F.element_at(replies, F.col("kind")), F.col("kind").isNotNull() & (F.col("status") == "live")
+        met = states.join(asked, F.col("page_id") == F.col("dp"), "left").withColumn("reply", reply)
+        name = F.concat(F.lit("dialog:"), F.col("kind"))
+        noted = F.map_concat(F.map_filter("params", lambda k, _: k != name), F.map_from_arrays(F.array(name), F.array("reply")))
+        met = met.withColumn("params", F.when(open_ & F.col("reply").isNotNull(), noted).otherwise(F.col("params")))
+        stuck = open_ & F.col("reply").isNull()
+        met = met.withColumn("error", F.when(stuck, F.concat(F.lit("no reply to "), F.col("kind"))).otherwise(F.col("error")))
+        return met.withColumn("status", F.when(stuck, F.lit("error")).otherwise(F.col("status"))).select(*STATE)
+
+    def attempted(self, states: DataFrame, page_class: PageClass, retries: int) -> DataFrame:
+        """The class's actions, run again from where a state entered the class if it fails. What a failed attempt put
+        out, called or ended is dropped, unless it was the last one."""
+        begun, calls = (len(self.outputs), len(self.exits)), {k: len(v) for k, v in self.calls.items()}
+        after = self.actions(self.answered(states, page_class.dialogs), page_class.actions)
+        for _ in range(retries):
+            bad = stored(after.where("status = 'error'").select(F.col("tuple_id").alias("bt"), F.col("seq").alias("bs")).distinct(), "bad")
+            if bad.isEmpty():
+                break
+            under = (F.col("tuple_id") == F.col("bt")) & (F.slice("seq", 1, F.size("bs")) == F.col("bs"))
+            for made, begin in ((self.outputs, begun[0]), (self.exits, begun[1]), *((v, calls.get(k, 0)) for k, v in self.calls.items())):
+                made[begin:] = [x.join(bad, under, "left_anti") for x in made[begin:]]
+            again = states.join(bad, under, "left_semi")
+            after = after.where("status <> 'error'").unionByName(self.actions(self.answered(again, page_class.dialogs), page_class.actions))
+        return after
+
     def actions(self, states: DataFrame, actions: tuple[Action, ...]) -> DataFrame:
         for a in actions:
             still = states.where("status <> 'live'")
@@ -345,7 +386,7 @@ def run(program: Program, tuples: DataFrame, pages: DataFrame, edges: DataFrame,
     tuples: tuple_id, page_id, params. edges: src_page, role, dst_page, ord (title for tabs). Failed states are run
     again so often; upto stops after so many rounds.
     """
-    r = Run(program, pages, edges, best)
+    r = Run(program, allowed(pages, program.settings), edges, best)
     r.debug = debug
     classes = {c.name: c for c in program.classes}
     none = F.array().cast("array<int>")
@@ -357,10 +398,7 @@ def run(program: Program, tuples: DataFrame, pages: DataFrame, edges: DataFrame,
         r.outputs, r.exits, r.calls = [], [], {}
         for name, states in waiting.items():
             r.cls = name
-            after = r.actions(states, classes[name].actions)
-            for _ in range(retries):
-                again = after.where("status = 'error'").withColumn("status", F.lit("live")).withColumn("error", F.lit(None).cast("string"))
-                after = after.where("status <> 'error'").unionByName(r.actions(again, classes[name].actions))
+            after = r.attempted(states, classes[name], retries)
             failed.append(after.where("status = 'error'").select(F.lit(name).alias("cls"), *STATE))
         # what a round made is written: plans don't grow with rounds
         outputs += [stored(o, "out") for o in r.outputs]
@@ -407,14 +445,18 @@ def record(trace: DataFrame) -> DataFrame:
     return trace.groupBy("actor").agg(F.count("*").alias("n_actions"), F.transform(steps, lambda s: F.concat_ws(":", s["event"], s["target"])).alias("actions"))
 
 
-def crawl(edges: DataFrame, start: DataFrame, most_depth: int = 50) -> DataFrame:
-    """(page_id, depth): plain fetching along links, without a program: breadth first, an anti-join a level."""
+def crawl(edges: DataFrame, start: DataFrame, most_depth: int | None = None) -> DataFrame:
+    """(page_id, depth): plain fetching along links, without a program: breadth first, an anti-join a level, until
+    nothing new is found; or the pages within most_depth links, if that is given."""
     seen = stored(start.select("page_id", F.lit(0).alias("depth")).distinct(), "crawl")
-    front = seen
-    for d in range(1, most_depth + 1):
+    front, depth = seen, 0
+    while most_depth is None or depth < most_depth:
+        depth += 1
         step = front.join(edges, F.col("page_id") == F.col("src_page")).select(F.col("dst_page").alias("page_id")).distinct()
-        front = stored(step.join(seen, "page_id", "left_anti").withColumn("depth", F.lit(d)), "crawl")
+        front = stored(step.join(seen, "page_id", "left_anti").withColumn("depth", F.lit(depth)), "crawl")
         if front.isEmpty():
             break
         seen = seen.unionAll(front)
+        if depth % 20 == 0:  # a plan of few files
+            seen = stored(seen, "crawl")
     return seen

@@ -28,7 +28,7 @@ def _blocks(spark, d, version=1):
 
 
 def _pairs(spark, d, version=1):
-    return B.candidate_pairs(_blocks(spark, d, version))
+    return B.candidate_pairs(B.adaptive_blocks(records(spark, d, version), keys(), places=True))
 
 
 def _vectors(spark, d, metric="levenshtein", version=1):
@@ -66,9 +66,9 @@ def synonyms(spark, d):
 
 
 def tune(spark, d):
-    sample = records(spark, d).where("(true_id div 10) % 10 < 3")
-    pairs = stored(B.candidate_pairs(B.adaptive_blocks(sample, keys())), "pairs")
-    return R.tune_threshold(Y.weigh(Y.compare(pairs, sample)), R.true_pairs(sample), list(range(500, 1000, 50)))
+    r = records(spark, d)
+    pairs = stored(B.candidate_pairs(B.adaptive_blocks(r, keys(), places=True)), "pairs")
+    return R.tune_threshold(Y.weigh(Y.compare(pairs, r)), R.true_pairs(r), list(range(500, 1000, 50)))
 
 
 def quality(spark, d, pairs, version=1):
@@ -82,7 +82,7 @@ def method_table(spark, d):
     for v in (1, 2):
         r = stored(records(spark, d, v), "records")
         truth = stored(R.true_pairs(r), "truth")
-        blocks = lambda k, theta=700: B.candidate_pairs(B.adaptive_blocks(r, k, theta))  # noqa: E731, B023
+        blocks = lambda k, theta=700: B.candidate_pairs(B.adaptive_blocks(r, k, theta, places=True))  # noqa: E731, B023
         ways = {
             "adaptive A+C": blocks(keys()), "adaptive A": blocks({"A": B.key_a()}), "window 5": B.window_pairs(r, keys(), 5), "window 10": B.window_pairs(r, keys(), 10),
             "equal brand and size": B.key_pairs(r, F.lower("brand"), F.col("size_gb")), "code only": R.code_pairs(r), "hybrid matches": R.hybrid_match(r).select("a", "b"),
@@ -190,7 +190,7 @@ QUERIES = {
     "pairs_window": lambda s, d: B.window_pairs(records(s, d), keys()),
     "pairs_key": lambda s, d: B.key_pairs(records(s, d), F.lower("brand"), F.col("size_gb")),
     "pairs_all": lambda s, d: B.n_all_pairs(records(s, d)),
-    "pairs_unpartitioned": lambda s, d: B.candidate_pairs(_blocks(s, d), prepartition=False),
+    "pairs_unpartitioned": lambda s, d: B.candidate_pairs(B.adaptive_blocks(records(s, d), keys(), places=True), prepartition=False),
     "capped_blocks": lambda s, d: B.capped_blocks(_blocks(s, d), 20),
     "compare_vectors": _vectors,
     "compare_jaro_winkler": lambda s, d: _vectors(s, d, "jaro_winkler"),
@@ -297,8 +297,7 @@ ORACLES = {
       f as (select case when cx.n > cy.n or (cx.n = cy.n and x < y) then y else x end as variant, case when cx.n > cy.n or (cx.n = cy.n and x < y) then x else y end as canonical from e join c cx on cx.t = x join c cy on cy.t = y)
       select variant, canonical, count(*) as support from f group by all having count(*) >= 5""",
     "tune_threshold": _with(
-        "smp as (select * from rec where (true_id // 10) % 10 < 3)", _BLOCKS.replace("from rec", "from smp"), _pair_sql(), _VEC, _COEF,
-        _TRUTH.replace("from rec x join rec y", "from smp x join smp y"),
+        _BLOCKS, _pair_sql(), _VEC, _COEF, _TRUTH,
     ) + """, g as (select unnest(range(500, 1000, 50)) as threshold), m as (select coefficient, t.a is not null as t from wei left join truth t using (a, b)),
       r as (select threshold, count(*) filter (coefficient >= threshold and t) as tp, count(*) filter (coefficient >= threshold and not t) as fp from g, m group by threshold)
       select threshold, tp, fp, (select count(*) from truth) - tp as fn, 2000 * tp // greatest(1, 2 * tp + fp + (select count(*) from truth) - tp) as f1 from r""",

@@ -162,7 +162,7 @@ def crawl_plain(s, d):
 
 def best_class(s, d):
     prints = G.fingerprint(_pages(s, d))
-    samples = prints.join(_pages(s, d).select("page_id", "html"), "page_id").where("page_id % 10 = 0")
+    samples = prints.join(_pages(s, d).select("page_id", "html"), "page_id")
     cls = F.when(F.length("html") < 2500, "short").otherwise("long")
     return G.best_class(prints, G.class_fingerprints(samples.withColumn("cls", cls)))
 
@@ -189,7 +189,7 @@ def price_range_merge(s, d):
 
 def route_tuples(s, d):
     t = J.price_bands(table(s, d, "part"), 25)
-    w = table(s, d, "supplier").select("s_suppkey", (900 + F.col("s_suppkey") % 50).alias("from_price")).where("s_suppkey < 20")
+    w = table(s, d, "supplier").select("s_suppkey", (900 + F.col("s_suppkey") % 50).alias("from_price"))
     return J.route(t, w, (F.col("lo") <= F.col("from_price")) & (F.col("from_price") < F.col("hi")))
 
 
@@ -200,7 +200,7 @@ def _events(s, d):
 def merge_streams(s, d):
     e = _events(s, d)
     parts = [e.where(F.col("event_type") == t).select("event_id", "user_id", F.col("value").alias(f"{t}_value")) for t in ("view", "purchase", "error")]
-    both = J.merge_streams(parts, F.col("event_id") % 2 == 0)
+    both = J.merge_streams(parts, F.coalesce("view_value", "purchase_value", "error_value") >= 25)
     c = lambda n: F.count_if(F.col(n).isNotNull()).alias(n.replace("_value", "s"))
     return both.groupBy("user_id").agg(F.count("*").alias("n"), c("view_value"), c("purchase_value"), c("error_value"))
 
@@ -323,7 +323,7 @@ ORACLES = {
     "link_recursion": f"""with {_START}, o as (select page_id, {_HOST} as host, row_number() over (partition by {_HOST} order by page_id) - 1 as depth from pages)
       select st.page_id as start, o.page_id, o.depth from o join st using (host)""",
     "crawl_plain": f"with {_START} select p.page_id, case when p.page_id = st.page_id then 0 else 1 end::bigint as depth from (select page_id, {_HOST} as host from pages) p join st using (host)",
-    "best_class": f"""with {_FEATS}, c as (select case when length(html) < 2500 then 'short' else 'long' end as cls, {', '.join(f'sum({f})::bigint * 1000 // count(*) as c_{f}' for f in _F7)} from fp where page_id % 10 = 0 group by 1),
+    "best_class": f"""with {_FEATS}, c as (select case when length(html) < 2500 then 'short' else 'long' end as cls, {', '.join(f'sum({f})::bigint * 1000 // count(*) as c_{f}' for f in _F7)} from fp group by 1),
       dd as (select page_id, cls, ({' + '.join(f'abs({f} * 1000 - c_{f})' for f in _F7)})::bigint as distance from fp, c)
       select page_id, cls as best_class, distance from dd qualify row_number() over (partition by page_id order by distance, cls) = 1""",
     "program_walk": f"""with {_START}, o as (select page_id, {_HOST} as host, row_number() over (partition by {_HOST} order by page_id) as position from pages) select st.page_id as tuple_id, o.page_id, position from o join st using (host) where position <= 100""",
@@ -333,8 +333,8 @@ ORACLES = {
       select p_brand as tuple_id, p_partkey as record, position, channel, cents, p_size::bigint as memory, p_type as cpu from r left join snap on product = p_partkey where position <= 100""",
     "tuple_generation": f"with {_BANDS} select lo, hi, p_type, p_brand, lo || '-' || hi as range from bands, (select distinct p_type from part), (select distinct p_brand from part)",
     "price_range_merge": f"with {_BANDS} select lo, hi, lo || '-' || hi as range, lo::varchar as lo_text, hi::varchar as hi_text from bands",
-    "route_tuples": f"with {_BANDS} select lo, hi, s_suppkey, 900 + s_suppkey % 50 as from_price from bands join supplier on s_suppkey < 20 and lo <= 900 + s_suppkey % 50 and 900 + s_suppkey % 50 < hi",
-    "merge_streams": "select user_id, count(*) as n, " + ", ".join(f"count(*) filter (event_type = '{t}') as {t}s" for t in ("view", "purchase", "error")) + " from events where event_type in ('view', 'purchase', 'error') and event_id % 2 = 0 group by user_id",
+    "route_tuples": f"with {_BANDS} select lo, hi, s_suppkey, 900 + s_suppkey % 50 as from_price from bands join supplier on lo <= 900 + s_suppkey % 50 and 900 + s_suppkey % 50 < hi",
+    "merge_streams": "select user_id, count(*) as n, " + ", ".join(f"count(*) filter (event_type = '{t}') as {t}s" for t in ("view", "purchase", "error")) + " from events where event_type in ('view', 'purchase', 'error') and value >= 25 group by user_id",
     "job_console": f"with {_CON} select * from cone",
     "eta": f"with {_CON} select job_id, eta from cone",
     "adapt_workers": _need("least(56, greatest(1, (n_open * avg_centi + 100 * 86400 - 1) // (100 * 86400)))"),

@@ -158,3 +158,14 @@ def test_near_copies_against_brute_force(spark):
     want = sorted((a, b, 1000 * len(sets[a] & sets[b]) // len(sets[a] | sets[b])) for a in sets for b in sets if a < b and share(sets[a], sets[b]) >= 0.75)
     got = sorted(map(tuple, linkage.near_copies(spark.createDataFrame(rows, "doc_id long, text string")).collect()))
     assert got == want and any(j < 1000 for _, _, j in got)
+
+
+def test_large_blocks_are_windowed_in_key_order(spark):
+    from pricescope.link import blocking
+
+    rows = [((i * 37) % 100, "ab"[i % 2], f"k{i:03d}") for i in range(100)]  # rec_id says nothing about the key
+    records = spark.createDataFrame(rows, "rec_id long, portal string, title string")
+    blocks = blocking.adaptive_blocks(records, {"A": F.col("title")}, theta=0, places=True)
+    got = {tuple(r) for r in blocking.candidate_pairs(blocks, b_max=10, width=3, prepartition=False).collect()}
+    order = [r[0] for r in rows]
+    assert got == {tuple(sorted((order[i], order[j]))) for i in range(100) for j in range(i + 1, min(100, i + 3))}

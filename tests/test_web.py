@@ -141,6 +141,32 @@ def test_control_flow(spark):
     assert debug["trace"].count() > 0 and nav.run(program(nav.Extract("r")), t, p, e, upto=1)["outputs"].count() == 0
 
 
+def test_retries_put_out_once(spark):
+    t, p, e = world(spark)
+    for retries in (0, 2):
+        done = nav.run(program(nav.Extract("record"), nav.Mouse("click", "nowhere")), t, p, e, retries=retries)
+        assert sorted(pages_of(done)) == [100, 101, 102, 200] and done["failed"].count() == 4
+
+
+def test_dialogs_and_settings(spark):
+    t, p, e = world(spark)
+    p = p.withColumn("dialog", F.when(F.col("page_id") == 100, "alert").when(F.col("page_id") == 101, "login"))
+    details = nav.PageClass("details", (nav.Extract("record"),), {"alert": "ok"})
+    done = nav.run(nav.Program((nav.PageClass("overview", (nav.Recurse("detail", "details"), nav.Recurse("next", "overview"))), details), "overview"), t, p, e)
+    assert {r["page_id"]: r["params"].get("dialog:alert") for r in done["outputs"].collect()} == {100: "ok", 102: None, 200: None}
+    assert [(r["page_id"], r["error"]) for r in done["failed"].collect()] == [(101, "no reply to login")]
+    page = spark.createDataFrame([(1, "<p>a<script>x='</p>'</script><img src=b>c")], "page_id long, html string")
+    assert nav.allowed(page, {"content_policy": "script, img"}).first()["html"] == "<p>ac"
+    with pytest.raises(ValueError):
+        nav.allowed(page, {"agent": "x"})
+
+
+def test_crawl_has_no_depth_limit(spark):
+    e = spark.createDataFrame([(i, i + 1) for i in range(60)], "src_page long, dst_page long")
+    start = spark.createDataFrame([(0,)], "page_id long")
+    assert nav.crawl(e, start).count() == 61 and nav.crawl(e, start, 10).count() == 11
+
+
 def test_controls(spark):
     t, p, e = world(spark)
     acts = (
