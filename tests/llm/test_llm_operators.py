@@ -469,11 +469,36 @@ def test_main_text_over_neighbourhoods(spark):
         rows.append((i, "http://a.example/", f"<article><p>{say(30)}</p><p>{half if i % 5 < 3 else say(9)}</p></article>"))
     rows += [(i, "http://a.example/", rows[60][2]) for i in range(140, 190)] + [(190, "http://a.example/", None), (191, "http://b.example/", "<p>b")]
     df = spark.createDataFrame(rows, "page_id long, url string, html string")
-    want = dict(zip([r[0] for r in rows[:-1]], html_main_text.main_texts([r[2] for r in rows[:-1]]))) | {191: "b"}
-    assert all(len(want[i].split()) == 20 for i in range(60)) and half not in "".join(want.values())
-    for most in (1000, 25):
-        got = html_main_text.extract(df, most=most).collect()
-        assert {x["page_id"]: x["text"] for x in got} == want and len(got) == len(rows) and all(x["n_chars"] == len(x["text"]) for x in got)
+    want = {r["page_id"]: r["text"] for r in html_main_text.extract(df).collect()}
+    assert want[190] == "" and want[191] == "b" and all(len(want[i].split()) == 20 for i in range(60)) and half not in "".join(want.values())
+    assert all(len(want[i].split()) == 30 + (0 if i % 5 < 3 else 9) for i in range(100, 140))
+    got = html_main_text.extract(df, most=25).collect()
+    assert {x["page_id"]: x["text"] for x in got} == want and len(got) == len(rows) and all(x["n_chars"] == len(x["text"]) for x in got)
+
+
+def test_repeated_runs_come_from_the_suffix_array(monkeypatch):
+    import pyarrow as pa
+
+    texts = ["a b c d e f g h\nown words of the first page here", "a b c d e f g h\nother words of a second page now"]
+    part = pa.table({"host": ["h", "h"], "part": [0, 0], "parts": [1, 1], "key": [b"1", b"2"], "article": [False, False], "text": texts})
+    found = html_main_text._counted(6, 0.5)(part).drop_null()
+    assert found.column("n").to_pylist() == [2, 2, 2]
+    runs = found.append_column("pages", pa.array([2, 2, 2], pa.int64()))
+    left = html_main_text._cleared(6, 0.5)(part, runs).column("left").to_pylist()
+    assert left == [t.split("\n")[1] for t in texts]
+    monkeypatch.setattr(html_main_text, "run_groups", lambda tokens, run: np.arange(len(tokens)))
+    assert html_main_text._counted(6, 0.5)(part).drop_null().num_rows == 0
+
+
+def test_main_text_keeps_copies_and_drops_comments(spark):
+    r = random.Random(6)
+    say = lambda n: " ".join(f"w{r.randrange(10_000)}" for _ in range(n))
+    same, menu, story = say(60), say(12), say(40)
+    rows = [(i, f"http://a.example/{i}", f"<body><div>{menu}</div><p>{same if i < 2 else say(60)}</p><p>day {i} of the year in which it was written</p>") for i in range(9)]
+    rows += [(20, "http://b.example/", f"<main><div class='story-share-price'><p>{story}</p></div><section class='user-feedback'><p>{say(9)}</p></section></main>")]
+    rows += [(30 + i, "http://c.example/", f"<body><p>{same}</p>") for i in range(3)]
+    got = {x["page_id"]: x["text"] for x in html_main_text.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert all(menu not in got[i] for i in range(9)) and all(same in got[i] for i in (0, 1, 30, 31, 32)) and got[20] == story
 
 
 def test_run_groups_against_tuples():
