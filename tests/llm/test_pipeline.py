@@ -18,7 +18,7 @@ def test_stages(spark, sf):
     assert kept.columns == columns and Counter(r["doc_id"] for r in kept.collect()) == want
 
     lines = stored(steps["line_dedup"](spark, kept, sf), "t2")
-    done = {r["doc_id"]: r for r in line_dedup.line_dedup(kept).collect()}
+    done = {r["doc_id"]: r for r in line_dedup.line_dedup(kept).select("row.doc_id", "kept_text", "n_lines", "n_removed").collect()}
     got = {r["doc_id"]: r for r in lines.collect()}
     assert lines.columns == columns and all(r["text"] == done[d]["kept_text"] and r["n_chars"] == len(r["text"]) for d, r in got.items())
     assert set(done) - set(got) == {d for d, r in done.items() if r["n_lines"] and r["n_removed"] == r["n_lines"]}
