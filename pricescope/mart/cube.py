@@ -46,3 +46,12 @@ def dashboard_daily(frame: DataFrame, orders: DataFrame, customers: DataFrame) -
 def feature_matrix(triples: DataFrame, names: list[str]) -> DataFrame:
     """Product and seller by feature, from (product, seller, name, value, unit) in canonical form; like for like."""
     return triples.groupBy("product", "seller").pivot("name", names).agg(F.max(F.concat_ws(" ", F.col("value").cast("string"), "unit")))
+
+
+def views(report: DataFrame, filters: dict[str, str], marks: dict[str, str]) -> dict[str, DataFrame]:
+    """A user's reports: a temporary view by name for each filter, with the names of the marks that a row meets, in their order, as highlights."""
+    marked = F.filter(F.array(*[F.when(F.expr(rule), F.lit(mark)) for mark, rule in marks.items()]), lambda m: m.isNotNull())
+    made = {name: report.where(rule).withColumn("highlights", marked if marks else F.array().cast("array<string>")) for name, rule in filters.items()}
+    for name, view in made.items():
+        view.createOrReplaceTempView(name)
+    return made

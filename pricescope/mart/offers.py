@@ -106,10 +106,20 @@ def landed_price(offers: DataFrame) -> DataFrame:
     return offers.select("okey", "line", "product", "channel", "cents", (F.col("cents") * (100 - F.col("disc")) * (100 + F.col("ship"))).alias("landed"))
 
 
+def beside_unchanged(snap: DataFrame, proposed: DataFrame, own: int = OWN) -> DataFrame:
+    """The proposal against the own price left as it is: by product, rivals under either."""
+    rivals = snap.where(F.col("channel") != own).select("product", "cents")
+    under = lambda c: F.count_if(F.col("cents") < F.col(c))
+    met = proposed.select("product", "own_cents", "proposed_cents").join(rivals, "product", "left")
+    return met.groupBy("product", "own_cents", "proposed_cents").agg(
+        F.count("cents").alias("n_rivals"), under("own_cents").alias("under_own"), under("proposed_cents").alias("under_proposed")
+    )
+
+
 def propose_price(snap: DataFrame, retail: DataFrame, own: int = OWN, step: int = 1, margin: int = 10) -> DataFrame:
     """A price just under the cheapest competitor, never under the floor of retail price less a margin; the own price where nobody competes."""
     best = beside_own(snap, own).groupBy("product", "own_cents").agg(F.min(F.when(F.col("channel") != own, F.col("cents"))).alias("best_cents"))
     floor = F.expr(f"retail_cents * {100 - margin} div 100")
     return best.join(retail, "product").select(
-        "product", "own_cents", "best_cents", floor.alias("floor_cents"), F.coalesce(F.greatest(floor, F.col("best_cents") - step), F.col("own_cents")).alias("proposed_cents")
+        "product", "own_cents", "best_cents", floor.alias("floor_cents"), F.when(F.col("best_cents").isNull(), F.col("own_cents")).otherwise(F.greatest(floor, F.col("best_cents") - step)).alias("proposed_cents")
     )

@@ -62,8 +62,15 @@ def moving_sums(offers: DataFrame, rows: int = 7) -> DataFrame:
 
 
 def slopes(offers: DataFrame) -> DataFrame:
-    """Cents a day by least squares, for each product."""
-    return offers.groupBy("product").agg(F.regr_slope("cents", F.datediff("ts", F.lit("1970-01-01"))).alias("slope"), F.count("*").alias("n"))
+    """Cents a day by least squares, for each product: from whole sums, so the order of rows has no say; slope_e4 in ten-thousandths."""
+    day = F.datediff("ts", F.lit("1970-01-01")).cast("long")
+    whole = lambda c: F.sum(c).cast("decimal(38,0)")
+    sums = offers.select("product", "cents", day.alias("day")).where("cents is not null and day is not null").groupBy("product").agg(
+        F.count("*").alias("n"), whole(F.col("day")).alias("x"), whole(F.col("cents")).alias("y"), whole(F.col("day") * F.col("day")).alias("xx"), whole(F.col("day") * F.col("cents")).alias("xy")
+    )
+    sums = sums.withColumns({"over": F.expr("n * xy - x * y"), "under": F.expr("n * xx - x * x")})
+    slope = F.when(F.col("under") > 0, F.col("over").cast("double") / F.col("under").cast("double"))
+    return sums.select("product", slope.alias("slope"), F.when(F.col("under") > 0, F.expr("over * 10000 div under")).cast("long").alias("slope_e4"), "n")
 
 
 def alerts(offers: DataFrame, percent: int = 10, extra: tuple[str, ...] = ()) -> DataFrame:

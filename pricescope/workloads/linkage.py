@@ -235,11 +235,11 @@ _SIM = "1000 - 1000 * levenshtein({0}, {1}) // greatest(length({0}), length({1})
 _KEYED = """keyed as (select 'A' as pass, rec_id, portal, lower(brand) || lpad(coalesce(size_gb::varchar, ''), 3, '0') || nm as k from rec
   union all select 'C', rec_id, portal, lpad(coalesce(size_gb::varchar, ''), 3, '0') || nm || lower(brand) from rec)"""
 _BLOCKS = _KEYED + f""", br as (select *, lag(k) over (partition by pass order by k, rec_id) as prev from keyed),
-blk as (select pass, rec_id, portal, sum(case when prev is null or {_SIM.format('prev', 'k')} < 700 then 1 else 0 end) over (partition by pass order by k, rec_id rows unbounded preceding)::bigint as block from br)"""
+blk as (select pass, rec_id, portal, k, sum(case when prev is null or {_SIM.format('prev', 'k')} < 700 then 1 else 0 end) over (partition by pass order by k, rec_id rows unbounded preceding)::bigint as block from br)"""
 
 
 def _pair_sql(other: str = "x.portal <> y.portal") -> str:
-    return f"""sized as (select *, count(*) over (partition by pass, block) as n, row_number() over (partition by pass, block order by rec_id) as at_ from blk),
+    return f"""sized as (select *, count(*) over (partition by pass, block) as n, row_number() over (partition by pass, block order by k, rec_id) as at_ from blk),
 cand as (select distinct x.rec_id as a, y.rec_id as b from sized x join sized y on x.pass = y.pass and x.block = y.block and x.rec_id < y.rec_id and {other} and (x.n <= 200 or abs(x.at_ - y.at_) < 5))"""
 
 
@@ -307,6 +307,11 @@ ORACLES = {
     "hybrid_match": _with(
         _CODES, "plc as (select a as rec_id from codes union select b from codes)", "rst as (select * from rec anti join plc using (rec_id))", _BLOCKS.replace("from rec", "from rst"), _pair_sql(), _VEC, _COEF,
     ) + "select a, b, 'code' as via from codes union all select a, b, 'fields' from wei where coefficient >= 750",
+    "vector_linkage": """with v as (select vec_id, embedding::double[] as e, len(embedding) as dim from embeddings where vec_id is not null and len(embedding) > 0
+        and len(list_filter(embedding, lambda x: x is null or not isfinite(x) or abs(x) >= 1e150)) = 0 and len(list_filter(embedding, lambda x: abs(x) > 1e-150)) > 0),
+      c as (select q.vec_id as q, v.vec_id, floor(list_inner_product(v.e, q.e) * 1000 / (sqrt(list_inner_product(v.e, v.e)) * sqrt(list_inner_product(q.e, q.e))))::bigint as cosine
+        from v join v q on q.vec_id % 100 = 0 and v.dim = q.dim and v.vec_id <> q.vec_id)
+      select * from (select *, row_number() over (partition by q order by cosine desc, vec_id) as place from c) where place <= 3""",
     "doc_linkage": """with h as (select doc_id, list_sort(list_distinct(regexp_split_to_array(lower(text), '\\s+'))) as ws from documents), f as (select *, min(doc_id) over (partition by ws) as a from h)
       select a, doc_id as b from f where a <> doc_id""",
 }

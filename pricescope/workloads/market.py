@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from ..io.layers import offers, table
-from ..link.normalize import harmonize_feature
+from ..link.normalize import harmonize_feature, match_features
 from ..mart import cube as C
 from ..mart import offers as O
 from ..mart import trends as T
@@ -76,6 +76,28 @@ def propose_price(spark, d):
     return O.propose_price(_snap(spark, d), retail)
 
 
+def price_unchanged(spark, d):
+    return O.beside_unchanged(_snap(spark, d), propose_price(spark, d))
+
+
+def standard_features(spark, d):
+    """Disk sizes in two spellings, looked up in a database that knows the odd ones."""
+    f = _two_spellings(spark, d).select("p_partkey", harmonize_feature(F.col("text")).alias("f")).select("p_partkey", "f.*")
+    known = table(spark, d, "part").where("p_size % 2 = 1").select(F.col("p_size").cast("long").alias("feature_id")).distinct()
+    known = known.select("feature_id", F.lit("size").alias("name"), F.col("feature_id").cast("decimal(18,4)").alias("value"), F.lit("GB").alias("unit"))
+    return match_features(f, known).groupBy("p_partkey").agg(F.min("feature_id").alias("feature_id"), F.count("feature_id").alias("n_matched"), F.count("*").alias("n"))
+
+
+def report_views(spark, d):
+    """By view of the price grid, its rows and how many carry each highlight."""
+    made = C.views(
+        O.price_grid(_snap(spark, d)), {"dearer_than_best": "diff_cents > 0", "beaten_by_most": "meet_beat_pct > 50"}, {"far off": "diff_bp > 5000", "many offers": "n_offers > 4"}
+    )
+    has = lambda m: F.count_if(F.array_contains("highlights", m))
+    rows = [v.agg(F.lit(name).alias("view_name"), F.count("*").alias("n"), has("far off").alias("n_far_off"), has("many offers").alias("n_many_offers")) for name, v in made.items()]
+    return rows[0].unionAll(rows[1])
+
+
 _CUBE = "select {dims}, {gid}::bigint as gid, sum(cents)::bigint as sum_cents, count(*) as n, min(cents) as min_cents, max(cents) as max_cents from star group by {how}"
 _ALERTS = PREV + """, al as (
   select channel, cents, 'price move' as kind from prev where abs(cents - prev_cents) * 100 >= prev_cents * 10
@@ -104,7 +126,7 @@ QUERIES = {
     "landed_price": lambda s, d: O.landed_price(offers(s, d)),
     "price_trend_monthly": lambda s, d: T.price_trend(offers(s, d)),
     "moving_average": lambda s, d: T.moving_sums(offers(s, d)).groupBy("product", "channel").agg(F.sum("sum_cents").alias("sum_cents"), F.sum("n").alias("n")),
-    "price_slopes": lambda s, d: T.slopes(offers(s, d)).select("product", F.round("slope", 4).alias("slope"), "n"),
+    "price_slopes": lambda s, d: T.slopes(offers(s, d)).select("product", "slope_e4", "n"),
     "market_cube": lambda s, d: C.market_cube(_star(s, d), ["p_type", "r_name"]),
     "market_rollup": lambda s, d: C.market_cube(_star(s, d), ["r_name", "n_name", "channel"], "rollup"),
     "market_sets": lambda s, d: C.market_cube(_star(s, d), ["p_brand", "p_type", "r_name"], "sets", [["p_brand"], ["p_type", "r_name"], []]),
@@ -117,6 +139,9 @@ QUERIES = {
     "alerts_stream": alerts_stream,
     "new_documents": lambda s, d: T.new_documents(table(s, d, "documents")),
     "propose_price": propose_price,
+    "price_unchanged": price_unchanged,
+    "standard_features": standard_features,
+    "report_views": report_views,
 }
 
 _GRID = f"""select product, own_cents, min(cents) as min_cents, max(cents) as max_cents, sum(cents)::bigint as sum_cents, count(*) as n_offers, own_cents - min(cents) as diff_cents,
@@ -132,6 +157,9 @@ def _band(lo: str, hi: str, at: str) -> str:
     select product, own_cents, lo, hi, case when own_at < lo then 'too cheap' else 'too dear' end as side from b where own_at < lo or own_at > hi"""
 
 
+_PROPOSED = """b as (select product, own_cents, min(cents) filter (channel <> 0) as best_cents from both_ group by product, own_cents),
+      r as (select p_partkey as product, round(p_retailprice * 100)::bigint * 10 * 90 // 100 as floor_cents from part),
+      pp as (select product, own_cents, best_cents, floor_cents, case when best_cents is null then own_cents else greatest(floor_cents, best_cents - 1) end as proposed_cents from b join r using (product))"""
 _TRIPLE = "'size' as name, p_size::bigint as value, 'GB' as unit"
 _STATS = """o as (select o_orderkey, date_trunc('week', o_orderdate) as week, round(o_totalprice * 100)::bigint as ask, o_orderdate from orders),
   a as (select week, sum(ask)::bigint as sum_ask, count(*) as n_listings from o group by week),
@@ -176,7 +204,13 @@ ORACLES = {
     "alerts_stream": "with " + _ALERTS,
     "new_documents": """with f as (select doc_id, source, md5(text) as h, min(doc_id) over (partition by md5(text)) as first_id from documents)
       select source, count(*) filter (doc_id = first_id) as n_new, count(*) filter (doc_id <> first_id) as n_repeat from f group by source""",
-    "propose_price": f"""with {SNAP}, b as (select product, own_cents, min(cents) filter (channel <> 0) as best_cents from both_ group by product, own_cents),
-      r as (select p_partkey as product, round(p_retailprice * 100)::bigint * 10 * 90 // 100 as floor_cents from part)
-      select product, own_cents, best_cents, floor_cents, case when best_cents is null then own_cents else greatest(floor_cents, best_cents - 1) end as proposed_cents from b join r using (product)""",
+    "propose_price": f"with {SNAP}, {_PROPOSED} select * from pp",
+    "price_unchanged": f"""with {SNAP}, {_PROPOSED} select pp.product, own_cents, proposed_cents, count(cents) as n_rivals, count(*) filter (cents < own_cents) as under_own,
+      count(*) filter (cents < proposed_cents) as under_proposed from pp left join snap on snap.product = pp.product and channel <> 0 group by all""",
+    "price_slopes": f"""with {OFFERS}, d as (select product, cents::hugeint as y, date_diff('day', date '1970-01-01', ts::date)::hugeint as x from offers),
+      s as (select product, count(*) as n, count(*) * sum(x * y) - sum(x) * sum(y) as o, count(*) * sum(x * x) - sum(x) * sum(x) as u from d group by product)
+      select product, case when u > 0 then (o * 10000 // u)::bigint end as slope_e4, n from s""",
+    "standard_features": "select p_partkey, case when p_size % 2 = 1 then p_size::bigint end as feature_id, case when p_size % 2 = 1 then 2 else 0 end::bigint as n_matched, 2::bigint as n from part",
+    "report_views": f"""with {SNAP}, g as ({_GRID}), v as (select *, unnest([case when diff_cents > 0 then 'dearer_than_best' end, case when meet_beat_pct > 50 then 'beaten_by_most' end]) as view_name from g)
+      select view_name, count(*) as n, count(*) filter (diff_bp > 5000) as n_far_off, count(*) filter (n_offers > 4) as n_many_offers from v where view_name is not null group by view_name""",
 }

@@ -230,6 +230,18 @@ def retry_queue(s, d):
     return again.withColumn("verdict", F.lit("requeue")).unionAll(alert.withColumn("verdict", F.lit("alert")))
 
 
+def merged_plan(s, d):
+    """Regular jobs from their first tuple on, and a job on demand for every signup, as one plan."""
+    log = J.job_log(_events(s, d))
+    regular = log.groupBy("job_id").agg(F.min("ts").alias("at")).select("job_id", "at", (F.col("job_id") % 3).alias("priority"))
+    adhoc = _events(s, d).where("event_type = 'signup'").select((F.col("event_id") + 8).alias("job_id"), F.col("ts").alias("at"), F.lit(5).cast("long").alias("priority"))
+    return J.merge_plan(regular, adhoc)
+
+
+def machines_needed(s, d):
+    return K.needed_machines(_console(s, d).withColumn("remaining", F.lit(3600)), 4)
+
+
 def _req(s, d):
     return K.requests(_events(s, d))
 
@@ -277,7 +289,7 @@ QUERIES = {
     "program_walk": program_walk, "four_class_walk": lambda s, d: G.four_class_walk(table(s, d, "part"), snapshot(offers(s, d))),
     "tuple_generation": tuple_generation, "price_range_merge": price_range_merge, "route_tuples": route_tuples, "merge_streams": merge_streams,
     "job_console": lambda s, d: _console(s, d), "eta": lambda s, d: _console(s, d).select("job_id", "eta"), "adapt_workers": adapt_workers, "fixed_workers": lambda s, d: adapt_workers(s, d, False),
-    "console_totals": console_totals, "tuples_last_hour": lambda s, d: J.tuples_last_hour(J.job_log(_events(s, d))), "throughput": lambda s, d: J.throughput(_events(s, d)), "expected_gap": expected_gap, "retry_queue": retry_queue,
+    "console_totals": console_totals, "tuples_last_hour": lambda s, d: J.tuples_last_hour(J.job_log(_events(s, d))), "throughput": lambda s, d: J.throughput(_events(s, d)), "expected_gap": expected_gap, "retry_queue": retry_queue, "merged_plan": merged_plan, "machines_needed": machines_needed,
     "client_stats": lambda s, d: K.client_stats(_req(s, d)), "load_windows": lambda s, d: K.load_windows(_req(s, d)), "start_rule": lambda s, d: K.start_rule(K.load_windows(_req(s, d)), limit_centi=20), "idle_rule": lambda s, d: K.idle_rule(_req(s, d)),
     "load_tumbling_stream": _windowed("tumbling"), "load_sliding_stream": _windowed("sliding"), "load_session_stream": _windowed("session"),
     "machine_scores": lambda s, d: K.machine_scores(K.machines(table(s, d, "supplier"))), "drain_scores": lambda s, d: K.drain_scores(K.machines(table(s, d, "supplier")).withColumn("up_s", F.col("machine") * 977)),
@@ -345,6 +357,9 @@ ORACLES = {
     "expected_gap": f"""with {_LOG}, g as (select job_id, count(distinct tuple_id) as n_got from lg where status = 'done' group by 1), j as (select unnest(range(8)) as job_id)
       select job_id, 500::bigint as expected, coalesce(n_got, 0) as n_got, greatest(0, 500 - coalesce(n_got, 0)) as n_missing from j left join g using (job_id)""",
     "retry_queue": f"with {_LOG} select job_id, tuple_id % 50 as tuple_id, count(*) as n_failed, case when count(*) <= 3 then 'requeue' else 'alert' end as verdict from lg where status = 'failed' group by 1, 2",
+    "merged_plan": f"""with {_LOG} select job_id, min(ts) as at, job_id % 3 as priority, 'regular' as kind from lg group by job_id
+      union all select event_id + 8, ts, 5::bigint, 'on demand' from events where event_type = 'signup'""",
+    "machines_needed": f"with {_CON} select job_id, ((n_open * avg_centi + 359999) // 360000 + 3) // 4 as machines from cone",
     "client_stats": "select user_id as client, " + ", ".join(f"count(*) filter (event_type = '{t}') as {n}" for t, n in (("view", "n_loads"), ("click", "n_requests"), ("error", "n_retries"))) + " from events group by user_id",
     "load_windows": f"with {_REQ} select cluster_id, request_id, at_ as at, count(*) over (partition by cluster_id order by at_ range between 899 preceding and current row) as n_window from req",
     "start_rule": f"with {_REQ} select * from (select cluster_id, request_id, at_ as at, count(*) over (partition by cluster_id order by at_ range between 899 preceding and current row) as n_window from req) where n_window * 100 > 300",

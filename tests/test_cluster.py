@@ -113,3 +113,15 @@ def test_sql_names(spark):
     register(spark)
     r = spark.sql("select clean_ws(' a  b ') a, sim_permille('abcd', 'abcx') b, code_valid('4006381333931') c, jaro_winkler('martha', 'marhta') d, (select count(*) from parse_dom('<p>a<p>b')) e, (select max(token) from tokens('x1 y2', '[0-9]')) f").first()
     assert tuple(r) == ("a b", 750, True, 961, 2, "2")
+
+
+def test_one_plan_of_both_kinds(spark):
+    regular = spark.createDataFrame([(1, 5, 0), (2, 1, 0)], "job_id long, at long, priority long")
+    adhoc = spark.createDataFrame([(9, 5, 3)], "job_id long, at long, priority long")
+    got = [(r["job_id"], r["kind"]) for r in jobs.merge_plan(regular, adhoc).collect()]
+    assert got == [(2, "regular"), (9, "on demand"), (1, "regular")]
+
+
+def test_machines_that_finish_in_time(spark):
+    state = spark.createDataFrame([(1, 10, 100, 10), (2, 9, 100, 1), (3, 0, 100, 5), (4, 4, 100, 0)], "job_id long, n_open long, avg_centi long, remaining long")
+    assert {r["job_id"]: r["machines"] for r in cluster.needed_machines(state, 4).collect()} == {1: 1, 2: 3, 3: 0, 4: 1}

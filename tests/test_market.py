@@ -78,3 +78,24 @@ def test_layers(spark, sf, tmp_path):
 def test_filters_reach_the_scan(spark, sf):
     plan = layers.offers(spark, sf).where("product = 7").select("cents")._jdf.queryExecution().executedPlan().toString()
     assert "PushedFilters: [IsNotNull(l_partkey), EqualTo(l_partkey,7)" in plan and "l_tax" not in plan
+
+
+def test_slope_from_whole_sums(spark):
+    o = rows(spark, (1, 0, 0, 100, 0), (1, 0, 1, 150, 0), (1, 0, 2, 200, 0), (2, 0, 0, 100, 0), (3, 0, 0, 10, 0), (3, 1, 0, 20, 0))
+    got = {r["product"]: (r["slope"], r["slope_e4"], r["n"]) for r in trends.slopes(o).collect()}
+    assert got == {1: (50.0, 500_000, 3), 2: (None, None, 1), 3: (None, None, 2)}
+    assert trends.slopes(o.where("product < 0")).count() == 0
+
+
+def test_proposal_beside_the_price_left_as_it_is(spark):
+    snap = offers.snapshot(rows(spark, (1, 0, 0, 100, 0), (1, 1, 0, 90, 0), (1, 2, 0, 95, 0), (2, 0, 0, 100, 0)))
+    retail = spark.createDataFrame([(1, 50), (2, 50)], "product long, retail_cents long")
+    got = offers.beside_unchanged(snap, offers.propose_price(snap, retail)).orderBy("product").collect()
+    assert [tuple(r) for r in got] == [(1, 100, 89, 2, 2, 0), (2, 100, 100, 0, 0, 0)]
+
+
+def test_views_filter_and_highlight(spark):
+    report = spark.createDataFrame([(1, 5), (2, 50), (3, None)], "product long, diff long")
+    made = cube.views(report, {"dear": "diff > 0", "all_of_it": "true"}, {"far": "diff > 10", "low id": "product < 3"})
+    assert {r["product"]: r["highlights"] for r in spark.table("all_of_it").collect()} == {1: ["low id"], 2: ["far", "low id"], 3: []}
+    assert made["dear"].count() == 2 and cube.views(report, {"plain": "true"}, {})["plain"].where("size(highlights) > 0").count() == 0
