@@ -6,7 +6,9 @@ when one already chosen is clearly nearer to it than the node is. The lists that
 with the links that point back. The search of a node's near neighbours starts at a shard's medoid, walks greedily over
 the united lists with a beam, and, once it meets nodes within the threshold, expands all of these until no new one
 comes. Cosines in double precision on the vectors themselves confirm each pair. An audit compares a fixed sample of
-nodes with all nodes by brute force; while recall is below the target, every node joins twice as many shards.
+nodes with all nodes by brute force, a larger one where it has seen few true pairs; while recall is below the target,
+every node joins twice as many shards. Past OVERLAPS shards a node only a recall under LEAST goes on, up to all shards,
+and if that isn't enough it is an error: links of lower recall are never given out.
 
 Shards over a bound are dealt to blocks by hash, and every block is searched for all nodes of the shard, so that a
 shard that holds a third of all nodes costs many bounded tasks.
@@ -28,7 +30,10 @@ from pyspark.sql import functions as F
 from .common import _batch, components, stored, table
 
 COSINE, OVERLAP, DEGREE, BEAM, ALPHA = 0.9, 3, 24, 16, 1.2
-SAMPLE, SHARD, MOST, AUDIT, RECALL = 20_000, 800, 4000, 256, 0.995
+SAMPLE, SHARD, MOST, RECALL = 20_000, 800, 4000, 0.995
+#: Nodes audited, and those audited where the first have fewer true pairs than enough.
+AUDIT, AUDIT_MORE, ENOUGH = 256, 4096, 100
+OVERLAPS, LEAST = 24, 0.9
 
 
 def unit(rows) -> np.ndarray:
@@ -176,9 +181,10 @@ def _against(sample: list[tuple[int, bytes]], cosine: float):
     def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in filter(len, parts):
             node, x = part.column(0).to_numpy(), unit([np.frombuffer(k) for k in part.column(1).to_pylist()])
-            i, j = np.nonzero(q @ x.T >= cosine)
-            a, b = ids[i], node[j]
-            yield _batch([(int(min(p, r)), int(max(p, r))) for p, r in zip(a, b) if p != r] or [(0, 0)], schema)
+            for lo in range(0, len(x), 1024):
+                i, j = np.nonzero(q @ x[lo : lo + 1024].T >= cosine)
+                a, b = ids[i], node[lo + j]
+                yield _batch([(int(min(p, r)), int(max(p, r))) for p, r in zip(a, b) if p != r] or [(0, 0)], schema)
 
     return run
 
@@ -205,11 +211,17 @@ def graph_links(nodes: DataFrame, cosine: float = COSINE, overlap: int = OVERLAP
     return stored(found.distinct(), "pairs")
 
 
-def audited_recall(nodes: DataFrame, pairs: DataFrame, cosine: float = COSINE, audit: int = AUDIT) -> float:
-    """Of the true pairs of a fixed sample of nodes, by brute force over all nodes, the share that was found."""
-    sample = [(r["node"], r["key"]) for r in nodes.orderBy(F.xxhash64("node"), "node").limit(audit).collect()]
-    true = nodes.select("node", "key").mapInArrow(_against(sample, cosine), "a long, b long").where("a <> b").distinct()
-    n, hit = true.join(pairs.withColumn("hit", F.lit(1)), ["a", "b"], "left").agg(F.count("*"), F.sum("hit")).first()
+def audited_recall(nodes: DataFrame, pairs: DataFrame, cosine: float = COSINE, audit: int = AUDIT, more: int = AUDIT_MORE, enough: int = ENOUGH) -> float:
+    """Of the true pairs of a fixed sample of nodes, by brute force over all nodes, the share that was found; 1 if there are none.
+
+    A sample of audit nodes with fewer than enough true pairs gives way to one of more nodes.
+    """
+    for size in (audit, max(audit, more)):
+        sample = [(r["node"], r["key"]) for r in nodes.orderBy(F.xxhash64("node"), "node").limit(size).collect()]
+        true = nodes.select("node", "key").mapInArrow(_against(sample, cosine), "a long, b long").where("a <> b").distinct()
+        n, hit = true.join(pairs.withColumn("hit", F.lit(1)), ["a", "b"], "left").agg(F.count("*"), F.sum("hit")).first()
+        if n >= enough or len(sample) < size:
+            break
     return 1.0 if not n else (hit or 0) / n
 
 
@@ -223,12 +235,15 @@ def near_vectors(vectors: DataFrame, cosine: float = COSINE, overlap: int = OVER
     if nodes.isEmpty():
         pairs, reached = good.select(F.col("vec_id").alias("a"), F.col("vec_id").alias("b")), 1.0
     else:
+        shards = -(-nodes.count() // SHARD)
         while True:
             pairs = graph_links(nodes, cosine, overlap)
             reached = audited_recall(nodes, pairs, cosine)
-            if reached >= recall or overlap >= 24:
+            if overlap >= shards or reached >= (recall if overlap < OVERLAPS else LEAST):
                 break
             overlap *= 2
+        if reached < LEAST:
+            raise RuntimeError(f"audited recall {reached:.3f} with every vector in all {shards} shards; raise the degree or the beam")
     both = pairs.unionAll(pairs.select("b", "a"))
     degree = both.join(nodes.select(F.col("node").alias("b"), "copies"), "b").groupBy("a").agg(F.sum("copies").alias("linked"))
     copies = good.join(nodes.select("key", "node", "copies"), "key")

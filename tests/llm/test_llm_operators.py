@@ -565,3 +565,26 @@ def test_graph_recall(spark, most):
     true = {(int(a), int(b)) for a, b in zip(*np.nonzero(np.triu(u @ u.T >= 0.9, 1)))}
     assert got <= true and len(got) >= 0.95 * len(true)
     assert D.audited_recall(nodes, spark.createDataFrame(sorted(got) or [(0, 0)], "a long, b long")) >= 0.95
+
+
+def test_audit_looks_further_where_pairs_are_rare(spark):
+    from pricescope.llm import embedding_dedup as D
+
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(300, 16))
+    x[1::50] = x[::50] + 0.01  # six pairs
+    nodes = spark.createDataFrame([(i, v.tobytes()) for i, v in enumerate(x)], "node long, key binary")
+    true = [(i, i + 1) for i in range(0, 300, 50)]
+    some = spark.createDataFrame(true[:3], "a long, b long")
+    assert D.audited_recall(nodes, some, audit=2, more=300) == 0.5
+    assert D.audited_recall(nodes, spark.createDataFrame(true, "a long, b long"), audit=2, more=300) == 1.0
+    assert D.audited_recall(nodes.where("node % 50 > 1"), some) == 1.0  # no pair to miss
+
+
+def test_links_of_low_recall_are_an_error(spark, monkeypatch):
+    from pricescope.llm import embedding_dedup as D
+
+    df = spark.createDataFrame([(1, [1.0, 0.0]), (2, [1.0, 0.01])], "vec_id long, embedding array<double>")
+    monkeypatch.setattr(D, "graph_links", lambda nodes, *_: spark.createDataFrame([], "a long, b long"))
+    with pytest.raises(RuntimeError, match="recall"):
+        D.near_vectors(df)
