@@ -71,6 +71,18 @@ def tune(spark, d):
     return R.tune_threshold(Y.weigh(Y.compare(pairs, r)), R.true_pairs(r), list(range(500, 1000, 50)))
 
 
+def weights_compared(spark, d):
+    """Hand-set weights beside the plain mean of similarities, at every threshold: which one was set by hand, and which training takes."""
+    r = records(spark, d)
+    vectors, truth = stored(Y.compare(stored(_pairs(spark, d), "pairs"), r), "vectors"), stored(R.true_pairs(r), "truth")
+    out = None
+    for name, weights in (("hand set", None), ("plain mean", dict.fromkeys(Y.WEIGHTS, 1))):
+        row = R.tune_threshold(Y.weigh(vectors, weights), truth, list(range(500, 1000, 50))).select(F.lit(name).alias("weights"), "*")
+        out = row if out is None else out.unionAll(row)
+    best = F.row_number().over(Window.partitionBy("weights").orderBy(F.desc("f1"), "fp", "threshold"))
+    return out.select("*", (F.col("threshold") == Y.THRESHOLD).alias("by_hand"), (best == 1).alias("trained"))
+
+
 def quality(spark, d, pairs, version=1):
     r = records(spark, d, version)
     return R.link_quality(pairs, R.true_pairs(r), r)
@@ -205,6 +217,7 @@ QUERIES = {
     "hybrid_match": hybrid,
     "synonyms": synonyms,
     "tune_threshold": tune,
+    "weights_compared": weights_compared,
     "link_quality": lambda s, d: quality(s, d, _pairs(s, d)),
     "link_quality_v2": lambda s, d: quality(s, d, _pairs(s, d, 2), 2),
     "duplicate_rate": lambda s, d: R.duplicate_rate(R.true_pairs(records(s, d)), records(s, d)),
@@ -301,6 +314,14 @@ ORACLES = {
     ) + """, g as (select unnest(range(500, 1000, 50)) as threshold), m as (select coefficient, t.a is not null as t from wei left join truth t using (a, b)),
       r as (select threshold, count(*) filter (coefficient >= threshold and t) as tp, count(*) filter (coefficient >= threshold and not t) as fp from g, m group by threshold)
       select threshold, tp, fp, (select count(*) from truth) - tp as fn, 2000 * tp // greatest(1, 2 * tp + fp + (select count(*) from truth) - tp) as f1 from r""",
+    "weights_compared": _with(
+        _BLOCKS, _pair_sql(), _VEC, _COEF, _TRUTH,
+    ) + """, both_ as (select 'hand set' as weights, a, b, coefficient from wei
+        union all select 'plain mean', a, b, (name + brand + coalesce(size, 0) + price) // (3 + case when size is null then 0 else 1 end) from vec),
+      g as (select unnest(range(500, 1000, 50)) as threshold), m as (select weights, coefficient, t.a is not null as t from both_ left join truth t using (a, b)),
+      c as (select weights, threshold, count(*) filter (coefficient >= threshold and t) as tp, count(*) filter (coefficient >= threshold and not t) as fp from g, m group by all),
+      r as (select *, (select count(*) from truth) - tp as fn, 2000 * tp // greatest(1, tp + fp + (select count(*) from truth)) as f1 from c)
+      select *, threshold = 750 as by_hand, row_number() over (partition by weights order by f1 desc, fp, threshold) = 1 as trained from r""",
     "link_quality": _quality_sql(1),
     "link_quality_v2": _quality_sql(2),
     "duplicate_rate": _with(_TRUTH, _ALL) + "select (select count(*) from truth) as n_true, n_pairs, 1000000 * (select count(*) from truth) // n_pairs as ppm from n_all",
