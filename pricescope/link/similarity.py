@@ -93,9 +93,13 @@ def unit_sim(a: Column, b: Column, tolerance: int = 10) -> Column:
 
 
 def compare(pairs: DataFrame, records: DataFrame, name_metric: str = "levenshtein") -> DataFrame:
-    """(a, b, name, brand, size, price): two joins back to the records, cheap fields beside the costly one."""
+    """(a, b, name, brand, size, price): two joins back to the records, cheap fields beside the costly one.
+
+    Records are many, but their files can be small (they are made from a table that compresses well), so Spark would
+    take them for something to broadcast through the driver; the hint has it sort and merge.
+    """
     cols = ["rec_id", "nm", "words", "brand", "size_gb", "price_cents"]
-    side = lambda p: records.select(*[F.col(c).alias(f"{p}_{c}") for c in cols])
+    side = lambda p: records.select(*[F.col(c).alias(f"{p}_{c}") for c in cols]).hint("merge")
     both = pairs.join(side("l"), F.col("a") == F.col("l_rec_id")).join(side("r"), F.col("b") == F.col("r_rec_id"))
     text = "words" if name_metric in ("jaccard", "cosine") else "nm"
     return both.select(

@@ -169,3 +169,10 @@ def test_large_blocks_are_windowed_in_key_order(spark):
     got = {tuple(r) for r in blocking.candidate_pairs(blocks, b_max=10, width=3, prepartition=False).collect()}
     order = [r[0] for r in rows]
     assert got == {tuple(sorted((order[i], order[j]))) for i in range(100) for j in range(i + 1, min(100, i + 3))}
+
+
+def test_records_are_never_broadcast_to_be_compared(spark, sf):
+    r = normalize.normalize(feeds.dirty_feeds(table(spark, sf, "part")))
+    pairs = resolve.code_pairs(r)
+    plan = similarity.compare(pairs.select("a", "b"), r)._jdf.queryExecution().sparkPlan().toString()
+    assert plan.count("SortMergeJoin [a#") == plan.count("SortMergeJoin [b#") == 1
