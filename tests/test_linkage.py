@@ -176,3 +176,11 @@ def test_records_are_never_broadcast_to_be_compared(spark, sf):
     pairs = resolve.code_pairs(r)
     plan = similarity.compare(pairs.select("a", "b"), r)._jdf.queryExecution().sparkPlan().toString()
     assert plan.count("SortMergeJoin [a#") == plan.count("SortMergeJoin [b#") == 1
+
+
+def test_weighing_and_tuning_broadcast_no_table_of_records_or_pairs(spark, sf):
+    r = normalize.normalize(feeds.dirty_feeds(table(spark, sf, "part")))
+    plan = lambda df: df._jdf.queryExecution().sparkPlan().toString()
+    weighed, truth = similarity.weigh(similarity.compare(resolve.code_pairs(r).select("a", "b"), r)), resolve.true_pairs(r)
+    assert "BroadcastHashJoin" not in plan(weighed)
+    assert "BroadcastHashJoin" not in plan(truth) and "BroadcastHashJoin" not in plan(resolve.tune_threshold(weighed, truth, [700]))
