@@ -30,7 +30,7 @@ def entities(matches: DataFrame, records: DataFrame, most_rounds: int = 60) -> D
         now = stored(small.select(F.col("p").alias("u"), F.col("q").alias("v")), "links")
     else:
         raise RuntimeError(f"entities haven't settled after {most_rounds} rounds")
-    return records.select("rec_id").join(now, F.col("rec_id") == F.col("u"), "left").select("rec_id", F.coalesce("v", "rec_id").alias("entity"))
+    return records.select("rec_id").join(now.hint("merge"), F.col("rec_id") == F.col("u"), "left").select("rec_id", F.coalesce("v", "rec_id").alias("entity"))
 
 
 def fuse(records: DataFrame, entity: DataFrame, fields: list[str], policy: str = "union") -> DataFrame:
@@ -38,7 +38,7 @@ def fuse(records: DataFrame, entity: DataFrame, fields: list[str], policy: str =
 
     policy of the chosen value: union (the least), longest, most_frequent, newest (greatest rec_id); ties by value.
     """
-    own = records.join(entity, "rec_id")
+    own = records.join(entity.hint("merge"), "rec_id")
     aggs: list[Column] = [F.count("*").alias("n_records"), F.array_sort(F.collect_set("portal")).alias("sources")]
     for f in fields:
         value = F.col(f)

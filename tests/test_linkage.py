@@ -184,3 +184,11 @@ def test_weighing_and_tuning_broadcast_no_table_of_records_or_pairs(spark, sf):
     weighed, truth = similarity.weigh(similarity.compare(resolve.code_pairs(r).select("a", "b"), r)), resolve.true_pairs(r)
     assert "BroadcastHashJoin" not in plan(weighed)
     assert "BroadcastHashJoin" not in plan(truth) and "BroadcastHashJoin" not in plan(resolve.tune_threshold(weighed, truth, [700]))
+
+
+def test_entities_and_fusion_broadcast_no_records(spark, sf):
+    r = normalize.normalize(feeds.dirty_feeds(table(spark, sf, "part")))
+    plan = lambda df: df._jdf.queryExecution().sparkPlan().toString()
+    entity = resolve.entities(resolve.code_pairs(r), r)
+    fused = resolve.fuse(r, entity, ["title"])
+    assert "BroadcastHashJoin" not in plan(entity) and "BroadcastHashJoin" not in plan(fused)
