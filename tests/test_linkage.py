@@ -192,3 +192,4 @@ def test_entities_and_fusion_broadcast_no_records(spark, sf):
     entity = resolve.entities(resolve.code_pairs(r), r)
     fused = resolve.fuse(r, entity, ["title"])
     assert "BroadcastHashJoin" not in plan(entity) and "BroadcastHashJoin" not in plan(fused)
+    assert "BroadcastHashJoin" not in plan(resolve.fusion_retention(r, entity, fused, ["title"]))
