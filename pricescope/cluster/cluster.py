@@ -6,9 +6,12 @@ A cluster is one sequential key: its requests are handled in order in one task,
 from __future__ import annotations
 
 import heapq
+from collections import deque
+from collections.abc import Iterator
 from dataclasses import asdict, dataclass, replace
+from itertools import groupby
 
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -112,11 +115,16 @@ class Machine:
 
 
 class Scheduler:
-    """One cluster: events in time order; at equal times completions come before arrivals, ticks last."""
+    """One cluster: events in time order; at equal times completions come before arrivals, ticks last.
+
+    Requests are taken as they come, and the log is given out as it grows: what is held is the queue, the heads at work and
+    the window of the last arrivals, so work goes with the number of events, however many requests wait.
+    """
 
     def __init__(self, c: Config):
-        self.c, self.machines, self.queue, self.events, self.log = c, [], [], [], []
-        self.arrived: list[int] = []
+        self.c, self.machines, self.queue, self.events, self.log = c, [], deque(), [], []
+        self.up: list[Machine] = []
+        self.arrived: deque[int] = deque()
         self.last_wait, self.turn, self.seq = 0, 0, 0
 
     def push(self, at: int, rank: int, what: tuple) -> None:
@@ -127,6 +135,7 @@ class Scheduler:
         m = Machine(len(self.machines), self.c.heads, now + (self.c.boot if boot else 0))
         m.started = now
         self.machines.append(m)
+        self.up.append(m)
         self.note(now, "start", m.id)
         self.push(m.ready, 1, ("ready", m))
         return m
@@ -134,24 +143,26 @@ class Scheduler:
     def note(self, at: int, action: str, machine: int | None = None, request: int | None = None, wait: int | None = None) -> None:
         self.log.append((at, action, machine, request, wait))
 
-    def live(self) -> list[Machine]:
-        return [m for m in self.machines if m.stopped is None]
+    def stop(self, m: Machine, now: int, at: int) -> None:
+        m.stopped = at
+        self.up.remove(m)
+        self.note(now, "stop", m.id)
 
     def pick(self, now: int) -> Machine | None:
-        free = [m for m in self.live() if m.ready <= now and m.used < m.heads]
+        free = [m for m in self.up if m.used < m.heads and m.ready <= now]
+        if not free:
+            return None
         if self.c.policy == "first_free":
-            return free[0] if free else None
+            return free[0]
         if self.c.policy == "round_robin":
-            if not free:
-                return None
             self.turn += 1
             return free[self.turn % len(free)]
         worth = lambda m: (m.heads - m.used) * 1000 // m.heads * (m.left(now, self.c.paid_unit) if m.draining else self.c.paid_unit)
-        return max(free, key=lambda m: (worth(m), -m.id), default=None)
+        return max(free, key=lambda m: (worth(m), -m.id)) if len(free) > 1 else free[0]
 
     def serve(self, now: int) -> None:
         while self.queue and (m := self.pick(now)):
-            request, at, service, kind = self.queue.pop(0)
+            request, at, service, kind = self.queue.popleft()
             m.used += 1
             m.busy += service
             self.note(now, "assign", m.id, request, now - at)
@@ -161,21 +172,20 @@ class Scheduler:
 
     def settle(self, m: Machine, now: int) -> None:
         if m.draining and m.used == 0 and m.stopped is None and (self.c.shutdown == "immediate" or m.left(now, self.c.paid_unit) == self.c.paid_unit and now > m.started):
-            m.stopped = now
-            self.note(now, "stop", m.id)
+            self.stop(m, now, now)
 
     def tick(self, now: int) -> None:
         c = self.c
-        for m in self.live():
+        for m in list(self.up):
             if m.draining and c.shutdown == "hour_end" and m.left(now, c.paid_unit) <= c.tick and m.used == 0:
-                m.stopped = m.started + -(-(now - m.started) // c.paid_unit) * c.paid_unit
-                self.note(now, "stop", m.id)
+                self.stop(m, now, m.started + -(-(now - m.started) // c.paid_unit) * c.paid_unit)
         if c.scaling != "rules":
             return
-        live = self.live()
+        live = list(self.up)
         waiting = bool(self.queue)
-        recent = sum(now - c.window_min * 60 < a <= now for a in self.arrived)
-        self.arrived = [a for a in self.arrived if a > now - c.window_min * 60]
+        while self.arrived and self.arrived[0] <= now - c.window_min * 60:
+            self.arrived.popleft()
+        recent = len(self.arrived)
         if not live and waiting:
             self.start(now)
         elif recent * 100 > c.limit_centi * c.window_min:
@@ -187,7 +197,7 @@ class Scheduler:
             elif len(live) < c.machines_hi and (waiting or not any(m.ready > now for m in live)):
                 self.start(now)
         if not waiting and now - self.last_wait >= c.idle_min * 60:
-            active = [m for m in self.live() if not m.draining]
+            active = [m for m in self.up if not m.draining]
             if len(active) > c.machines_lo:
                 m = min(active, key=lambda m: (m.used, m.left(now, c.paid_unit), m.id))
                 m.draining = True
@@ -197,68 +207,88 @@ class Scheduler:
 
     def run(self, rows: list[tuple]) -> list[tuple]:
         """rows: (request, at, service, kind) in any order."""
+        return [x for part in self.steps(iter(sorted(rows, key=lambda r: (r[1], r[0])))) for x in part]
+
+    def steps(self, rows: Iterator[tuple], most: int = 20_000) -> Iterator[list[tuple]]:
+        """The log in parts of about so many steps, from rows in order of time, then of request."""
         c = self.c
-        rows = sorted(rows, key=lambda r: (r[1], r[0]))
-        if not rows:
-            return []
-        first, end = rows[0][1], rows[-1][1]
-        self.last_wait = first
+        if (coming := next(rows, None)) is None:
+            return
+        first = end = self.last_wait = coming[1]
         for _ in range(c.machines_lo):
             self.start(first, boot=False)
-        for r in rows:
-            self.push(r[1], 2, ("arrive", r))
-        self.push(first, 3, ("tick",))
-        tries: dict[int, int] = {}
-        while self.events:
-            now, _, _, what = heapq.heappop(self.events)
-            if what[0] == "done":
-                _, m, request, kind = what
-                m.used -= 1
-                tries[request] = tries.get(request, 0) + 1
-                # a retry request fails on its first head; a fresh one gets it again until the limit
-                if kind == "retry" and tries[request] == 1 and c.retries > 0:
-                    self.note(now, "requeue", m.id, request)
-                    self.queue.append((request, now, 1, kind))
-                else:
-                    self.note(now, "failed" if kind == "retry" and c.retries == 0 else "done", m.id, request)
-                self.settle(m, now)
-            elif what[0] == "arrive":
-                self.queue.append(what[1])
-                self.arrived.append(now)
-                if not self.live() and c.scaling == "rules":
-                    self.start(now)
-            elif what[0] == "tick":
+        tick: int | None = first
+        rules, events = c.scaling == "rules", self.events
+        while coming or events or rules and tick is not None:
+            now, rank = (events[0][0], events[0][1]) if events else (coming[1] if coming else tick, 2 if coming else 3)
+            if coming and (coming[1], 2) < (now, rank):
+                now, rank = coming[1], 2
+            if rules and tick is not None and (tick, 3) < (now, rank):  # without rules a tick changes nothing
+                now, rank = tick, 3
+            if rank == 2:
+                self.queue.append(coming)
+                coming = next(rows, None)
+                if rules:
+                    self.arrived.append(now)
+                    if not self.up:
+                        self.start(now)
+            elif rank == 3:
                 self.tick(now)
-                if self.events or self.queue:
-                    self.push(now + c.tick, 3, ("tick",))
-                    if self.events[0][0] > end + 10 * 86_400:  # nothing can serve what waits
-                        break
+                tick = now + c.tick if coming or events or self.queue else None
+            else:
+                what = heapq.heappop(events)[3]
+                if what[0] == "done":
+                    _, m, request, kind = what
+                    m.used -= 1
+                    # a retry request fails on its first head, and a fresh one gets it again
+                    if kind == "retry" and c.retries > 0:
+                        self.note(now, "requeue", m.id, request)
+                        self.queue.append((request, now, 1, "again"))
+                    else:
+                        self.note(now, "failed" if kind == "retry" else "done", m.id, request)
+                    self.settle(m, now)
             self.serve(now)
             end = max(end, now)
-        for m in self.live():
-            m.stopped = max(end, m.started + 1)
-            self.note(m.stopped, "stop", m.id)
+            if len(self.log) >= most:
+                yield self.log
+                self.log = []
+        if not rules:
+            end = first + -(-(end - first) // c.tick) * c.tick  # the tick that finds nothing left
+        for m in list(self.up):
+            at = max(end, m.started + 1)
+            self.stop(m, at, at)
         for m in self.machines:
             self.note(m.stopped, "paid", m.id, -(-(m.stopped - m.started) // c.paid_unit), m.busy)
-        return self.log
+        yield self.log
 
 
 ACTIONS = "cluster_id long, step long, at long, action string, machine long, request_id long, wait long"
 
 
 def simulate(req: DataFrame, config: Config | None = None) -> DataFrame:
-    """The action log of every cluster. In 'paid' rows request_id holds paid units and wait busy seconds of heads."""
-    values = asdict(config or Config())
-
-    def one(key: tuple, part: pd.DataFrame) -> pd.DataFrame:
-        rows = [tuple(r) for r in part[["request_id", "at", "service", "kind"]].itertuples(index=False)]
-        log = Scheduler(Config(**values)).run(rows)
-        out = pd.DataFrame(log, columns=["at", "action", "machine", "request_id", "wait"])
-        out.insert(0, "step", range(len(out)))
-        out.insert(0, "cluster_id", key[0])
-        return out.astype({"machine": "Int64", "request_id": "Int64", "wait": "Int64"})
+    """The action log of every cluster. In 'paid' rows request_id holds paid units and wait busy seconds of heads.
 
-    return req.select("cluster_id", "request_id", "at", "service", "kind").groupBy("cluster_id").applyInPandas(one, ACTIONS)
+    A cluster's requests pass through its task in order; neither they nor the log are gathered there.
+    """
+    values = asdict(config or Config())
+    kinds = (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.int64())
+    schema = pa.schema([(c.split()[0], k) for c, k in zip(ACTIONS.split(", "), kinds)])
+
+    def rows(parts: Iterator[pa.RecordBatch]) -> Iterator[tuple]:
+        for part in parts:
+            yield from zip(*(part.column(i).to_pylist() for i in range(5)))
+
+    def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for cluster, own in groupby(rows(parts), key=lambda r: r[0]):
+            step = 0
+            for log in Scheduler(Config(**values)).steps(r[1:] for r in own):
+                at, action, machine, request, wait = zip(*log)
+                cols = ([cluster] * len(log), range(step, step + len(log)), at, action, machine, request, wait)
+                yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(cols, kinds)], schema=schema)
+                step += len(log)
+
+    dealt = req.select("cluster_id", "request_id", "at", "service", "kind").repartition("cluster_id").sortWithinPartitions("cluster_id", "at", "request_id")
+    return dealt.mapInArrow(run, ACTIONS)
 
 
 def summary(log: DataFrame) -> DataFrame:

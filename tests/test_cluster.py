@@ -125,3 +125,15 @@ def test_one_plan_of_both_kinds(spark):
 def test_machines_that_finish_in_time(spark):
     state = spark.createDataFrame([(1, 10, 100, 10), (2, 9, 100, 1), (3, 0, 100, 5), (4, 4, 100, 0)], "job_id long, n_open long, avg_centi long, remaining long")
     assert {r["job_id"]: r["machines"] for r in cluster.needed_machines(state, 4).collect()} == {1: 1, 2: 3, 3: 0, 4: 1}
+
+
+def test_scheduler_work_goes_with_events_not_with_hours_or_the_queue():
+    import time
+
+    began = time.time()
+    c = cluster.Config(heads=1, machines_lo=1, machines_hi=1, scaling="farm")
+    log = served(c, [(1, 0, 30_000_000_000, "x")])  # 500 million ticks that change nothing
+    assert log[-1][3] == 8_333_334 and time.time() - began < 5
+    busy = [(i, 0, 1, "x") for i in range(50_000)]
+    parts = list(cluster.Scheduler(c).steps(iter(busy), most=1000))
+    assert max(map(len, parts)) < 1100 and [x for p in parts for x in p] == served(c, busy)
