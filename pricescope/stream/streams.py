@@ -177,26 +177,32 @@ class Autoscaler(StatefulProcessor):
         self.values, self.hold = values, hold
 
     def init(self, handle) -> None:
-        self.seen = handle.getListState("seen", "request_id long, at long, service long, kind string")
+        self.seen = handle.getListState("seen", "request_id array<bigint>, at array<bigint>, service array<bigint>, kind array<string>")
         self.told = handle.getValueState("told", "step long")
 
-    def _put(self, key, final: bool) -> pd.DataFrame:
+    def _put(self, key, rows: list[tuple], final: bool) -> Iterator[pd.DataFrame]:
         from ..cluster.cluster import Config, Scheduler
 
-        rows = [tuple(r) for r in self.seen.get()] if self.seen.exists() else []
-        log = Scheduler(Config(**self.values)).run(rows)
-        upto = None if final else max(r[1] for r in rows) - self.hold
-        since = self.told.get()[0] if self.told.exists() else 0
-        new = [(key[0], i, *x) for i, x in enumerate(log) if i >= since and (upto is None or x[0] <= upto)]
-        self.told.update((since + len(new),))
-        out = pd.DataFrame(new, columns=["cluster_id", "step", "at", "action", "machine", "request_id", "wait"])
-        return out.astype({"machine": "Int64", "request_id": "Int64", "wait": "Int64"})
+        rows.sort(key=lambda r: (r[1], r[0]))
+        upto = None if final else rows[-1][1] - self.hold
+        since = told = self.told.get()[0] if self.told.exists() else 0
+        step = 0
+        for log in Scheduler(Config(**self.values)).steps(iter(rows)):
+            new = [(key[0], i, *x) for i, x in enumerate(log, step) if i >= since and (upto is None or x[0] <= upto)]
+            step, told = step + len(log), told + len(new)
+            out = pd.DataFrame(new, columns=["cluster_id", "step", "at", "action", "machine", "request_id", "wait"])
+            yield out.astype({"machine": "Int64", "request_id": "Int64", "wait": "Int64"})
+        self.told.update((told,))
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timers) -> Iterator[pd.DataFrame]:
-        for part in rows:
-            for r in part[["request_id", "at", "service", "kind"]].itertuples(index=False):
-                self.seen.appendValue((int(r[0]), int(r[1]), int(r[2]), r[3]))
-        yield self._put(key, final=self.hold < 0)
+        names = ["request_id", "at", "service", "kind"]
+        known = [r for part in self.seen.get() for r in zip(*part)] if self.seen.exists() else []
+        for part in rows:  # a list of requests is one value of the state: a call for each request costs more than all else
+            for i in range(0, len(part), 5_000):
+                lists = tuple(part[c].iloc[i : i + 5_000].tolist() for c in names)
+                self.seen.appendValue(lists)
+                known += zip(*lists)
+        yield from self._put(key, known, final=self.hold < 0)
 
     def close(self) -> None:
         pass

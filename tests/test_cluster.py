@@ -137,3 +137,54 @@ def test_scheduler_work_goes_with_events_not_with_hours_or_the_queue():
     busy = [(i, 0, 1, "x") for i in range(50_000)]
     parts = list(cluster.Scheduler(c).steps(iter(busy), most=1000))
     assert max(map(len, parts)) < 1100 and [x for p in parts for x in p] == served(c, busy)
+
+
+def test_autoscaler_keeps_requests_as_lists_and_agrees_with_the_batch(spark, sf):
+    from dataclasses import asdict
+
+    import pandas as pd
+
+    class State:
+        def __init__(self):
+            self.values = []
+
+        def exists(self):
+            return bool(self.values)
+
+        def get(self):
+            return iter(self.values) if self.listed else self.values[-1]
+
+        def appendValue(self, v):
+            self.values.append(v)
+
+        def update(self, v):
+            self.values = [v]
+
+    class Handle:
+        def __init__(self):
+            self.states = {}
+
+        def _new(self, name, listed):
+            self.states[name] = s = State()
+            s.listed = listed
+            return s
+
+        def getListState(self, name, schema):
+            return self._new(name, True)
+
+        def getValueState(self, name, schema):
+            return self._new(name, False)
+
+    handle, scaler = Handle(), streams.Autoscaler(asdict(cluster.preset("cloud")), -1)
+    scaler.init(handle)
+    rows = [(i, i * 7, 400, "retry" if i % 9 == 0 else "x") for i in range(12_000)]
+    frame = pd.DataFrame(rows, columns=["request_id", "at", "service", "kind"])
+    out = pd.concat(list(scaler.handleInputRows((3,), iter([frame[:8000], frame[8000:]]), None)))
+    assert len(handle.states["seen"].values) <= 4
+    clean = [tuple(None if pd.isna(v) else v for v in r) for r in out.drop(columns=["cluster_id", "step"]).itertuples(index=False)]
+    assert clean == served(cluster.preset("cloud"), rows) and list(out["step"]) == list(range(len(out)))
+    req = lambda e: cluster.requests(e).withColumn("service", F.col("service") * 40)
+    live = streams.drained(streams.autoscale(req(streams.table_stream(spark, sf, "events")), asdict(cluster.preset("cloud"))), "autoscale")
+    batch = cluster.simulate(req(table(spark, sf, "events")))
+    same = lambda df: sorted(map(str, map(tuple, df.select("cluster_id", "step", "at", "action", "machine", "request_id", "wait").collect())))
+    assert same(live) == same(batch)
