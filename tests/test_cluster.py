@@ -188,3 +188,10 @@ def test_autoscaler_keeps_requests_as_lists_and_agrees_with_the_batch(spark, sf)
     batch = cluster.simulate(req(table(spark, sf, "events")))
     same = lambda df: sorted(map(str, map(tuple, df.select("cluster_id", "step", "at", "action", "machine", "request_id", "wait").collect())))
     assert same(live) == same(batch)
+
+
+def test_console_totals_are_of_the_given_events(spark, sf):
+    from pricescope.workloads import web
+
+    n = table(spark, sf, "events").groupBy().agg(F.count_if(F.col("event_type").isin("view", "click")), F.count_if(F.col("event_type") == "error"), 12 * F.countDistinct(F.col("user_id") % 8)).first()
+    assert tuple(web.console_totals(spark, sf).first()) == tuple(n)
