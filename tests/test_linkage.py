@@ -193,3 +193,18 @@ def test_entities_and_fusion_broadcast_no_records(spark, sf):
     fused = resolve.fuse(r, entity, ["title"])
     assert "BroadcastHashJoin" not in plan(entity) and "BroadcastHashJoin" not in plan(fused)
     assert "BroadcastHashJoin" not in plan(resolve.fusion_retention(r, entity, fused, ["title"]))
+
+
+@pytest.mark.parametrize("prepartition", [True, False])
+def test_key_classes_hold_every_pair_and_write_none(spark, prepartition):
+    rows = [(i, "abc"[i // 7 % 3] if i % 7 else None, f"k{i % 3}" if i % 5 else None, i % 4) for i in range(60)]
+    records = spark.createDataFrame(rows, "rec_id long, portal string, brand string, size_gb long")
+    key = F.col("brand"), F.col("size_gb")
+    pairs = {tuple(r) for r in blocking.key_pairs(records, *key, prepartition=prepartition).collect()}
+    got = blocking.key_classes(records, *key, prepartition=prepartition).collect()
+    apart = lambda x, y: not prepartition or (x["portal"] and y["portal"] and x["portal"] != y["portal"])
+    assert pairs and {(x["rec_id"], y["rec_id"]) for x in got for y in got if x["rec_id"] < y["rec_id"] and x["class_id"] == y["class_id"] and apart(x, y)} == pairs
+    assert {x["rec_id"]: x["n_links"] for x in got} == {i: sum(i in p for p in pairs) for i in range(60)}
+    assert all(x["class_id"] <= x["rec_id"] for x in got)
+    many = spark.range(20_000).selectExpr("id as rec_id", "concat('p', id % 2) as portal", "'x' as brand", "1L as size_gb")  # 100 million pairs
+    assert blocking.key_classes(many, *key).agg(F.sum("n_links"), F.max("class_id")).first()[:] == (200_000_000, 0)
