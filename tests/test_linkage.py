@@ -208,3 +208,10 @@ def test_key_classes_hold_every_pair_and_write_none(spark, prepartition):
     assert all(x["class_id"] <= x["rec_id"] for x in got)
     many = spark.range(20_000).selectExpr("id as rec_id", "concat('p', id % 2) as portal", "'x' as brand", "1L as size_gb")  # 100 million pairs
     assert blocking.key_classes(many, *key).agg(F.sum("n_links"), F.max("class_id")).first()[:] == (200_000_000, 0)
+
+
+def test_pairs_of_a_key_are_measured_from_counts(spark, sf, records):
+    truth, key = resolve.true_pairs(records), (F.lower("brand"), F.col("size_gb"))
+    want = resolve.link_quality(blocking.key_pairs(records, *key), truth, records)
+    got = resolve.key_quality(records, truth, *key)
+    assert got.columns == want.columns and got.dtypes == want.dtypes and got.first() == want.first()
