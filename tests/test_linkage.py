@@ -215,3 +215,9 @@ def test_pairs_of_a_key_are_measured_from_counts(spark, sf, records):
     want = resolve.link_quality(blocking.key_pairs(records, *key), truth, records)
     got = resolve.key_quality(records, truth, *key)
     assert got.columns == want.columns and got.dtypes == want.dtypes and got.first() == want.first()
+
+
+def test_workload_tables_broadcast_no_records(spark, sf):
+    plan = lambda df: df._jdf.queryExecution().sparkPlan().toString()
+    for name in ("weigh_pairs", "weights_compared"):
+        assert "BroadcastHashJoin" not in plan(linkage.QUERIES[name](spark, sf))
