@@ -221,3 +221,11 @@ def test_workload_tables_broadcast_no_records(spark, sf):
     plan = lambda df: df._jdf.queryExecution().sparkPlan().toString()
     for name in ("weigh_pairs", "weights_compared"):
         assert "BroadcastHashJoin" not in plan(linkage.QUERIES[name](spark, sf))
+
+
+def test_weights_compared_broadcasts_no_records_in_its_steps(spark, sf, monkeypatch):
+    plans, stored = {}, linkage.stored
+    monkeypatch.setattr(linkage, "stored", lambda df, name: plans.setdefault(name, df._jdf.queryExecution().sparkPlan().toString()) and stored(df, name))
+    linkage.QUERIES["weights_compared"](spark, sf)
+    assert {"pairs", "vectors", "truth"} <= set(plans)
+    assert "BroadcastHashJoin" not in plans["vectors"] + plans["truth"]
