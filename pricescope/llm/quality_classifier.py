@@ -14,6 +14,7 @@ from __future__ import annotations
 
 import re
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -26,6 +27,8 @@ from .common import _batch, stored, table, words_of
 #: Very common words of the corpus's languages.
 COMMON = frozenset(b"the of and to in a is that der die und das ist von zu le la les de et des un el los que y en".split())
 SAMPLE, BITS, KEEP = 20_000, 16, 0.5
+REPEATS_GOOD = 0.15
+_BLANKS, _ODD = bytes.maketrans(b"\t\n\x0b\x0c\r", b"     "), np.uint64(0x9E3779B97F4A7C15)
 LABELLERS = ("symbols", "capitals", "bars", "bangs", "repeats", "length", "common", "stops")
 
 
@@ -33,10 +36,22 @@ def _vote(value: float, good_to: float, bad_from: float) -> int:
     return 1 if value <= good_to else -1 if value >= bad_from else 0
 
 
-def votes(text: str | None) -> tuple[int, ...]:
-    """One vote a labeller: 1 good, -1 bad, 0 none."""
+def _repeats(words: list[bytes]) -> float:
+    """The share of three-word windows that repeat another. Hashes count at most as many distinct ones as there are, so where
+    they find few repeats, the vote is certain; elsewhere the words themselves are counted."""
+    triples = len(words) - 2
+    if triples > 50:
+        h = np.fromiter(map(hash, words), np.int64, len(words)).view(np.uint64)
+        h = np.sort((h[:-2] * _ODD + h[1:-1]) * _ODD + h[2:])
+        if (share := 1 - (1 + np.count_nonzero(h[1:] != h[:-1])) / triples) <= REPEATS_GOOD:
+            return share
+    return 1 - len(set(zip(words, words[1:], words[2:]))) / triples if triples > 0 else 0.0
+
+
+def votes(text: str | None, words: list[bytes] | None = None) -> tuple[int, ...]:
+    """One vote a labeller: 1 good, -1 bad, 0 none. words: those of the text, where they are at hand."""
     text = text or ""
-    words = words_of(text)
+    words = words_of(text) if words is None else words
     n = len(words)
     if not n:
         return (0, 0, 0, 0, 0, -1, -1, 0)
@@ -44,14 +59,14 @@ def votes(text: str | None) -> tuple[int, ...]:
     chars = max(1, len(text) - text.count(" ") - text.count("\n"))
     symbols = len(data) - len(data.translate(None, b"#*$%&<>{}^~"))
     upper = len(data) - len(data.translate(None, b"ABCDEFGHIJKLMNOPQRSTUVWXYZ"))
-    triples = n - 2
-    repeats = 1 - len(set(zip(words, words[1:], words[2:]))) / triples if triples > 0 else 0.0
-    stops = sum(w[-1:] in b".!?" for w in words) / n
+    spaced = data.translate(_BLANKS) + b" "
+    stops = (spaced.count(b". ") + spaced.count(b"! ") + spaced.count(b"? ")) / n
+    bars = words.count(b"|") if b"|" in data else 0
     return (
-        _vote(symbols / chars, 0.01, 0.05), _vote(upper / chars, 0.15, 0.4), _vote(words.count(b"|") / n, 0.005, 0.05),
-        _vote(text.count("!") / n, 0.02, 0.2), _vote(repeats, 0.15, 0.4) if n >= 20 else 0,
+        _vote(symbols / chars, 0.01, 0.05), _vote(upper / chars, 0.15, 0.4), _vote(bars / n, 0.005, 0.05),
+        _vote(text.count("!") / n, 0.02, 0.2), _vote(_repeats(words), REPEATS_GOOD, 0.4) if n >= 20 else 0,
         1 if n >= 100 else -1 if n < 20 else 0,
-        1 if (c := sum(w in COMMON for w in words) / n) >= 0.08 else -1 if c < 0.02 else 0,
+        1 if (c := sum(map(COMMON.__contains__, words)) / n) >= 0.08 else -1 if c < 0.02 else 0,
         1 if 0.02 <= stops <= 0.25 else -1 if n >= 50 and stops < 0.005 else 0,
     )
 
@@ -80,17 +95,33 @@ def expectation_maximisation(patterns: np.ndarray, n: np.ndarray, rounds: int =
 
 
 _SHAPE = re.compile(rb"[A-Z]|[a-z]+|[0-9]+|[\x80-\xff]+")
+#: Characters to one of their kind, so that many words have one form and few forms need their shape sought.
+_KINDS = bytes(65 if chr(c) in "ABCDEFGHIJKLMNOPQRSTUVWXYZ" else 97 if chr(c) in "abcdefghijklmnopqrstuvwxyz" else 48 if chr(c) in "0123456789" else min(c, 128) for c in range(256))
+_MASK = (1 << BITS) - 1
+
+
+class Shapes(dict):
+    """The place of a form's shape, by the form; remembered up to a bound."""
+
+    def __missing__(self, form: bytes) -> int:
+        if len(self) > 100_000:
+            self.clear()
+        shape = _SHAPE.sub(lambda m: b"A" if m[0][:1].isupper() else b"a" if m[0][:1].isalpha() else b"0" if m[0][:1].isdigit() else b"a", form)
+        self[form] = out = xxhash.xxh3_64_intdigest(shape, seed=1) & _MASK
+        return out
 
 
 class Features(dict):
     """A word's places among the hashed features: the word itself, and its shape; remembered up to a bound."""
 
+    def __init__(self):
+        super().__init__()
+        self.shapes = Shapes()
+
     def __missing__(self, word: bytes) -> tuple[int, int]:
         if len(self) > 500_000:
             self.clear()
-        shape = _SHAPE.sub(lambda m: b"A" if m[0][:1].isupper() else b"a" if m[0][:1].isalpha() else b"0" if m[0][:1].isdigit() else b"a", word)
-        mask = (1 << BITS) - 1
-        self[word] = out = (xxhash.xxh3_64_intdigest(word) & mask, xxhash.xxh3_64_intdigest(shape, seed=1) & mask)
+        self[word] = out = (xxhash.xxh3_64_intdigest(word) & _MASK, self.shapes[word.translate(_KINDS)])
         return out
 
 
@@ -98,7 +129,7 @@ def vector(words: list[bytes], known: Features) -> tuple[np.ndarray, np.ndarray]
     """Places and values: square roots of counts, at length 1."""
     if not words:
         return np.empty(0, np.int64), np.empty(0)
-    places, counts = np.unique(np.fromiter((p for w in words for p in known[w]), np.int64, 2 * len(words)), return_counts=True)
+    places, counts = np.unique(np.fromiter(chain.from_iterable(map(known.__getitem__, words)), np.int64, 2 * len(words)), return_counts=True)
     value = np.sqrt(counts)
     return places, value / np.sqrt((value**2).sum())
 
@@ -139,9 +170,10 @@ def _scores(weights: np.ndarray, post: dict[int, float], keep: float):
         for part in filter(len, parts):
             rows = []
             for doc, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
-                at, x = vector(words_of(text), known)
+                words = words_of(text)
+                at, x = vector(words, known)
                 score = float(1 / (1 + np.exp(-np.clip(weights[at] @ x + weights[-1], -30, 30))))
-                p = post[sum((v + 1) * 3**i for i, v in enumerate(votes(text)))]
+                p = post[sum((v + 1) * 3**i for i, v in enumerate(votes(text, words)))]
                 rows.append((doc, p, score, score >= keep or p >= keep))
             yield _batch(rows, schema)
 

@@ -433,6 +433,48 @@ def test_classifier(spark, docs, none):
     assert quality_classifier.classify(docs).count() == docs.count() and quality_classifier.classify(none).count() == 0
 
 
+def test_classifier_votes_and_places_are_those_of_the_words_themselves(monkeypatch):
+    q, r = quality_classifier, random.Random(4)
+    pieces = ["the", "a.", "b!", "|", "Hé", "x?", "\x1c", "\x85", "1a2", "ABc", "#", "\ud800", ".", "日本", "é9Z"]
+    texts = [r.choice(["", " ", "."]).join(r.choice(pieces) + r.choice(["", *" \t\n\x0b\x0c\r"]) for _ in range(r.randrange(300))) * r.randrange(1, 4) for _ in range(300)]
+    of = lambda x, good, bad: 1 if x <= good else -1 if x >= bad else 0
+
+    def plain(text):
+        w = text.encode("utf-8", "surrogatepass").split()
+        n = len(w)
+        if not n:
+            return 0, 0, -1, 0
+        triples = list(zip(w, w[1:], w[2:]))
+        repeats, stops = 1 - len(set(triples)) / max(1, len(triples)), sum(x[-1:] in b".!?" for x in w) / n
+        common = sum(x in q.COMMON for x in w) / n
+        return of(w.count(b"|") / n, 0.005, 0.05), of(repeats, 0.15, 0.4) if n >= 20 else 0, 1 if common >= 0.08 else -1 if common < 0.02 else 0, 1 if 0.02 <= stops <= 0.25 else -1 if n >= 50 and stops < 0.005 else 0
+
+    texts += ["", " \n", " ".join(f"w{i}." for i in range(400)), " ".join(f"w{i % 330}" for i in range(400)), " ".join(f"w{i % 350}" for i in range(400))]
+    assert [tuple(q.votes(t)[i] for i in (2, 4, 6, 7)) for t in texts] == [plain(t) for t in texts]
+    monkeypatch.setattr(q, "hash", lambda w: 7, raising=False)  # where all hashes meet, the words decide
+    assert [tuple(q.votes(t)[i] for i in (2, 4, 6, 7)) for t in texts] == [plain(t) for t in texts]
+
+    def place(word):
+        shape = re.sub(rb"[A-Z]|[a-z]+|[0-9]+|[\x80-\xff]+", lambda m: b"A" if m[0][0] in b"ABCDEFGHIJKLMNOPQRSTUVWXYZ" else b"0" if m[0][0] in b"0123456789" else b"a", word)
+        return q.xxhash.xxh3_64_intdigest(word) % 2**16, q.xxhash.xxh3_64_intdigest(shape, seed=1) % 2**16
+
+    known = q.Features()
+    assert all(known[w] == place(w) for t in texts for w in common.words_of(t))
+
+
+def test_classifier_cuts_a_scored_text_once_and_seeks_a_form_s_shape_once(monkeypatch):
+    import pyarrow as pa
+
+    q, cut, sought, cutter, shape = quality_classifier, [], [], quality_classifier.words_of, quality_classifier._SHAPE
+    monkeypatch.setattr(q, "words_of", lambda t: cut.append(t) or cutter(t))
+    monkeypatch.setattr(q, "_SHAPE", type("S", (), {"sub": staticmethod(lambda f, w: sought.append(w) or shape.sub(f, w))}))
+    text = " ".join(f"word{i}" for i in range(100, 1000))
+    part = pa.RecordBatch.from_pydict({"doc_id": pa.array([1, 2], pa.int64()), "text": [text, text + " more"]})
+    post = defaultdict(lambda: 0.5)
+    assert sum(map(len, q._scores(np.zeros(2**q.BITS + 1), post, 0.5)(iter([part])))) == 2
+    assert len(cut) == 2 and len(sought) == 2  # forms: aaaa000, aaaa
+
+
 def test_main_text_template(spark):
     df = common.table(spark, "/root/testdata/sf0.01", "pages")
     got = {r["page_id"]: r["text"] for r in html_main_text.extract(df, most=60).collect()}
